@@ -36,8 +36,9 @@ class Rule:
 #: The base rules, in the order in which spans name them.
 BASE_RULES = (
     Rule("assign", r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 8),
-    Rule("access", r"AKIA[A-Z0-9]+", 0, 16),
-    Rule("hex", r"[0-9a-f]+", 0, 32),
+    # A run that is too short holds no match of its own, so the least length can stand in the pattern.
+    Rule("access", r"AKIA[A-Z0-9]{12,}"),
+    Rule("hex", r"[0-9a-f]{32,}"),
 )
 EXTRA_RULES = (
     Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY-----"),
@@ -49,8 +50,6 @@ RULES = BASE_RULES + EXTRA_RULES
 #: Goes up whenever a rule changes; blobs are scanned again for a new version.
 RULE_VERSION = "1"
 SPAN = "array<struct<start:int,place:int,kind:string,end:int>>"
-#: Patterns that a text must contain for a rule to be tried: the rule itself where it tells, or a quicker cue.
-_CUES = {"hex": r"[0-9a-f]{32}", "access": r"AKIA[A-Z0-9]{12}"}
 
 
 def spans_of(text: Column, place: int, rule: Rule) -> Column:
@@ -70,7 +69,7 @@ def spans_of(text: Column, place: int, rule: Rule) -> Column:
         return F.struct(end.alias("at"), kept.cast(SPAN).alias("spans"))
 
     found = F.aggregate(pieces, start, step, lambda acc: acc["spans"])
-    return F.when(text.rlike(_CUES.get(rule.kind, rule.pattern)), found).otherwise(none)
+    return F.when(text.rlike(rule.pattern), found).otherwise(none)
 
 
 def find_spans(text: Column, rules: tuple[Rule, ...] = RULES) -> Column:
