@@ -1,5 +1,46 @@
-def run(spark, sf_dir):
-    raise NotImplementedError
+"""Corpus pipeline: language ID, near-duplicate removal, personal data, packing.
 
+Each stage takes (spark, docs, sf_dir), works on all rows that its predecessor kept, and returns a
+frame that is written as Parquet and read again as the next stage's input.
+"""
 
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from fuzzyplace.llm import langid, ngram_join, packing, pii
+from fuzzyplace.llm.common import load, stored
+
+
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose language is identified; texts without letters and undecided ones go."""
+    return langid.keep_identified(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each component of near copies: that with the smallest id."""
+    return ngram_join.keep_one(docs)
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, personal data replaced by its kind; n_chars follows the text."""
+    return pii.redact_documents(docs)
+
+
+def batches(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The place of every document in the token-budget batches."""
+    return packing.pack(docs)
+
+
+STAGES = [("language_id", language), ("near_duplicates", near_duplicates), ("personal_data", personal_data), ("packing", batches)]
+
+#: No SQL form: language ID learns a model, and packing runs a dynamic programme. Tested by brute force.
 ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over the whole documents table."""
+    docs = load(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = stored(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fuzzyplace.llm import bpe, html_blocks, langid, mpeg_audio, packing, pii, secret_ledger, topk, warc
+from fuzzyplace.llm import bpe, html_blocks, langid, mpeg_audio, ngram_join, packing, pii, secret_ledger, topk, warc
 from fuzzyplace.llm.common import load
 
 
@@ -41,6 +41,11 @@ def op6_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mpeg_audio.digest(load(spark, sf_dir, "documents"))
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of the documents whose 5-word shingle sets have a Jaccard similarity of 0.8 or more."""
+    return ngram_join.join_components(load(spark, sf_dir, "documents"))
+
+
 def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Personal data in every whole text."""
     return pii.digest(load(spark, sf_dir, "documents"))
@@ -64,6 +69,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_bpe": op4_bpe,
     "op5_secrets": op5_secrets,
     "op6_media": op6_media,
+    "op7_ngram_join": op7_ngram_join,
     "op8_pii": op8_pii,
     "op9_topk": op9_topk,
     "op10_html": op10_html,
@@ -94,6 +100,24 @@ ORACLES: dict[str, str] = {
                sha256(coalesce(spans, '')) AS base_sha256, coalesce(spans, '') AS spans
         FROM d LEFT JOIN j USING (doc_id)
     """,
+    "op7_ngram_join": r"""
+        WITH RECURSIVE w AS (
+            SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w
+            FROM documents
+        ), s AS (
+            SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+                ELSE list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) END AS s
+            FROM w
+        ), t AS MATERIALIZED (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM s),
+        links AS MATERIALIZED (
+            SELECT a.doc_id AS x, b.doc_id AS y FROM t a JOIN t b ON a.g = b.g AND a.doc_id <> b.doc_id
+            GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 80 * (a.n + b.n - count(*))
+        ), reach AS (
+            SELECT x, y FROM links UNION SELECT r.x, l.y FROM reach r JOIN links l ON r.y = l.x
+        )
+        SELECT doc_id, len(s)::BIGINT AS n_shingles, least(doc_id, coalesce((SELECT min(y) FROM reach WHERE reach.x = s.doc_id), doc_id)) AS component_id
+        FROM s
+    """,
     "op9_topk": """
         WITH v AS (
             SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e
