@@ -5,6 +5,473 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from fuzzyplace.functions import minwise, text
+from fuzzyplace.functions.minwise import HashFamily
+from fuzzyplace.operators import network, planar
+from fuzzyplace.operators.filter_index import build_filter_index
+from fuzzyplace.operators.tree import build_tree
+from fuzzyplace.sources import fixtures
+from fuzzyplace.sources.fixtures import DUCK, SPARK, build
+from fuzzyplace.sources.storage import stored
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+
+FANOUT = 71
+
+
+def query(oracle: str | None = None):
+    """Register a query under its function's name, with its SQL if there is one."""
+
+    def add(fn):
+        QUERIES[fn.__name__] = fn
+        if oracle:
+            ORACLES[fn.__name__] = oracle
+        return fn
+
+    return add
+
+
+def _points(spark, sf, name="box_towns"):
+    return build(spark, sf, fixtures.BOX_SETS[name](SPARK))
+
+
+def _batch(spark, sf, points: DataFrame, theta: float = 0.03, tau: int = 2, count: int = 100) -> DataFrame:
+    """The query batch of a point set, patterns by the nearest-point operator."""
+    places = build(spark, sf, fixtures.centers(SPARK, count))
+    half = 10_000 * theta**0.5 / 2
+    near = planar.nearest(points, places).select("qid", F.col("txt").alias("pattern"))
+    box = [F.expr(f"c{a} {s} {half!r}D").alias(f"{a}_{n}") for a in ("x", "y") for n, s in (("lo", "-"), ("hi", "+"))]
+    return stored(places.select("qid", *box).join(near, "qid").withColumn("tau", F.lit(tau)), "queries")
+
+
+def _setting(spark, sf, name="box_towns", **kw):
+    points = stored(_points(spark, sf, name), "points")
+    return points, _batch(spark, sf, points, **kw)
+
+
+# ---------------------------------------------------------------- SQL pieces
+
+
+def _grams(s: str, q: int = 2) -> str:
+    full = f"('{text.FRONT * (q - 1)}' || {s} || '{text.BACK * (q - 1)}')"
+    return f"list_transform(range(1, length({s}) + {q}), lambda i: substr({full}, i, {q}))"
+
+
+def _counted(g: str) -> str:
+    return f"list_transform(range(1, len({g}) + 1), lambda i: {g}[i] || ':' || len(list_filter({g}[1:i], lambda z: z = {g}[i])))"
+
+
+def _exact(points: str, queries: str, extra: str = "") -> str:
+    return f"""WITH p AS MATERIALIZED ({points}), q AS MATERIALIZED ({queries})
+        SELECT DISTINCT qid, pid, txt, levenshtein(txt, pattern)::INTEGER AS edits FROM p JOIN q
+        ON x BETWEEN x_lo AND x_hi AND y BETWEEN y_lo AND y_hi AND abs(length(txt) - length(pattern)) <= tau AND levenshtein(txt, pattern) <= tau {extra}"""
+
+
+def _exact_of(name: str, **kw) -> str:
+    points = fixtures.BOX_SETS[name](DUCK)
+    return _exact(points, fixtures.box_queries(DUCK, points, **kw))
+
+
+TOWNS = _exact_of("box_towns")
+STRINGS = "SELECT DISTINCT p_name AS s FROM part"
+
+# ---------------------------------------------------------------- text
+
+
+@query("""SELECT a.p_partkey AS a, b.p_partkey AS b, levenshtein(a.p_name, b.p_name)::INTEGER AS edits FROM part a JOIN part b
+    ON b.p_partkey BETWEEN a.p_partkey + 1 AND a.p_partkey + 20 AND abs(length(a.p_name) - length(b.p_name)) <= 3 AND levenshtein(a.p_name, b.p_name) <= 3""")
+def edit_pairs(spark, sf):
+    """Pairs of parts at most 20 numbers apart whose names are within 3 edits."""
+    part = build(spark, sf, "select p_partkey, p_name from part")
+    a = part.select(F.explode(F.sequence(F.col("p_partkey") + 1, F.col("p_partkey") + 20)).alias("b"), F.col("p_partkey").alias("a"), F.col("p_name").alias("s"))
+    met = a.join(part.select(F.col("p_partkey").alias("b"), F.col("p_name").alias("t")), "b")
+    return met.where(text.within_edits(F.col("s"), F.col("t"), 3)).select("a", "b", text.edit_distance(F.col("s"), F.col("t")).alias("edits"))
+
+
+@query(f"SELECT s, unnest({_counted('g')}) AS gram FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))")
+def gram_sets(spark, sf):
+    """The counted 2-grams of every part name."""
+    return build(spark, sf, "select distinct p_name as s from part").select("s", F.explode(text.qgrams(F.col("s"))).alias("gram"))
+
+
+@query(f"SELECT gram, count(*) AS strings FROM (SELECT unnest({_counted('g')}) AS gram FROM (SELECT {_grams('s', 3)} AS g FROM ({STRINGS}))) GROUP BY gram")
+def gram_counts(spark, sf):
+    """How many distinct part names have each counted 3-gram."""
+    grams = build(spark, sf, "select distinct p_name as s from part").select(F.explode(text.qgrams(F.col("s"), 3)).alias("gram"))
+    return grams.groupBy("gram").agg(F.count(F.lit(1)).alias("strings"))
+
+
+_PAIRS = f"""SELECT a.s AS a, b.s AS b, len(list_intersect(a.g, b.g))::INTEGER AS shared, greatest(length(a.s), length(b.s)) AS longer, levenshtein(a.s, b.s) AS edits
+    FROM (SELECT s, {_counted('g')} AS g FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))) a
+    JOIN (SELECT s, {_counted('g')} AS g FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))) b ON a.s < b.s AND substr(a.s, 1, 3) = substr(b.s, 1, 3)"""
+
+
+def _pairs(spark, sf):
+    s = build(spark, sf, "select distinct p_name as s from part").select("s", text.qgrams(F.col("s")).alias("g"), F.substring("s", 1, 3).alias("k"))
+    return s.select("k", F.col("s").alias("a"), F.col("g").alias("ga")).join(s.select("k", F.col("s").alias("b"), F.col("g").alias("gb")), "k").where("a < b")
+
+
+@query(f"SELECT a, b, shared FROM ({_PAIRS}) WHERE shared >= longer - 1 - (2 - 1) * 2 OR longer - 1 - (2 - 1) * 2 <= 0")
+def shared_gram_filter(spark, sf):
+    """Pairs of names with one beginning that pass the gram filter for 2 edits."""
+    p = _pairs(spark, sf)
+    return p.where(text.passes_gram_filter(F.col("ga"), F.col("gb"), F.length("a"), F.length("b"), 2)).select("a", "b", text.shared_grams(F.col("ga"), F.col("gb")).alias("shared"))
+
+
+@query(f"""SELECT tau, count(*) FILTER (edits <= tau) AS near, count(*) FILTER (edits <= tau AND shared < longer - 1 - (tau - 1) * 2) AS violations
+    FROM ({_PAIRS}), (SELECT unnest([0, 1, 2, 3])::INTEGER AS tau) GROUP BY tau""")
+def lemma_bound_check(spark, sf):
+    """By threshold: pairs within it, and those that break the gram bound (none)."""
+    p = _pairs(spark, sf).select(text.shared_grams(F.col("ga"), F.col("gb")).alias("shared"), F.length("a").alias("la"), F.length("b").alias("lb"), F.levenshtein("a", "b").alias("edits"))
+    p = p.withColumn("tau", F.explode(F.array(*[F.lit(t) for t in range(4)])))
+    near = F.col("edits") <= F.col("tau")
+    return p.groupBy("tau").agg(F.count(F.when(near, 1)).alias("near"), F.count(F.when(near & (F.col("shared") < text.min_shared_grams(F.col("la"), F.col("lb"), F.col("tau"))), 1)).alias("violations"))
+
+
+SMALL = HashFamily(8)
+
+
+def _slots(x: str, family: HashFamily = SMALL) -> str:
+    """A row per hash function: its number and its value at x."""
+    table = ", ".join(f"({i}, {a}, {b})" for i, (a, b) in enumerate(family.rows))
+    return f"(SELECT *, (fa * {x} + fb) % {minwise.PRIME} AS h FROM {{0}} CROSS JOIN (VALUES {table}) f(slot, fa, fb))"
+
+
+def _signed(keys: str, rows: str) -> str:
+    """(keys, sig) from a relation of (keys, gram)."""
+    return f"""SELECT {keys}, list(v ORDER BY slot) AS sig FROM (SELECT {keys}, slot, min(h)::BIGINT AS v FROM {_slots('x').format(f"(SELECT {keys}, {DUCK.hx('gram')} % {minwise.PRIME} AS x FROM ({rows}))")} GROUP BY {keys}, slot) GROUP BY {keys}"""
+
+
+_NAME_GRAMS = f"SELECT s, unnest({_counted('g')}) AS gram FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))"
+_BRAND_GRAMS = f"SELECT DISTINCT b, unnest({_counted('g')}) AS gram FROM (SELECT b, {_grams('s')} AS g FROM (SELECT DISTINCT p_brand AS b, p_name AS s FROM part))"
+
+
+def _listed(sig: str) -> str:
+    return f"array_to_string({sig}, ',')"
+
+
+@query(f"SELECT s, {_listed('sig')} AS sig FROM ({_signed('s', _NAME_GRAMS)})")
+def signature_points(spark, sf):
+    """The signature of every part name's grams."""
+    s = build(spark, sf, "select distinct p_name as s from part")
+    return s.select("s", F.array_join(minwise.minwise(F.transform(text.qgrams(F.col("s")), minwise.gram_hash), SMALL).cast("array<string>"), ",").alias("sig"))
+
+
+@query(f"SELECT b, {_listed('sig')} AS sig FROM ({_signed('b', _BRAND_GRAMS)})")
+def signature_union(spark, sf):
+    """The signature of each brand's names, merged slot by slot from the names' own."""
+    s = build(spark, sf, "select distinct p_brand as b, p_name as s from part")
+    signed = s.select("b", minwise.minwise(F.transform(text.qgrams(F.col("s")), minwise.gram_hash), SMALL).alias("sig"))
+    merged = signed.groupBy("b").agg(*minwise.merged_minima(F.col("sig"), SMALL.ell)).select("b", minwise.as_signature(SMALL.ell))
+    return merged.select("b", F.array_join(F.col("sig").cast("array<string>"), ",").alias("sig"))
+
+
+def _brand_pairs_sql(value: str) -> str:
+    return f"""WITH s AS MATERIALIZED ({_signed('b', _BRAND_GRAMS)}), g AS MATERIALIZED (SELECT b, list(gram) AS g FROM ({_BRAND_GRAMS}) GROUP BY b)
+        SELECT x.b AS a, y.b AS b, {value} FROM s x JOIN s y ON x.b < y.b JOIN g gx ON gx.b = x.b JOIN g gy ON gy.b = y.b"""
+
+
+_AGREE = f"len(list_filter(range(1, {SMALL.ell + 1}), lambda i: x.sig[i] = y.sig[i]))"
+_WON = f"len(list_filter(range(1, {SMALL.ell + 1}), lambda i: y.sig[i] <= x.sig[i]))"
+
+
+def _brands(spark, sf):
+    s = build(spark, sf, "select distinct p_brand as b, p_name as s from part").select("b", F.explode(text.qgrams(F.col("s"))).alias("gram")).distinct()
+    signed = s.groupBy("b").agg(F.collect_list("gram").alias("g"), *minwise.slot_minima(minwise.gram_hash(F.col("gram")), SMALL)).select("b", "g", minwise.as_signature(SMALL.ell))
+    signed = stored(signed, "brands")
+    return signed.selectExpr("b as a", "g as ga", "sig as sa").join(signed.selectExpr("b", "g as gb", "sig as sb"), F.col("a") < F.col("b"))
+
+
+@query(_brand_pairs_sql(f"round({_AGREE} / {SMALL.ell}.0, 6)::DOUBLE AS estimated, round(len(list_intersect(gx.g, gy.g)) * 1.0 / len(list_distinct(gx.g || gy.g)), 6)::DOUBLE AS exact"))
+def est_resemblance(spark, sf):
+    """Estimated and exact resemblance of the brands' gram sets."""
+    return _brands(spark, sf).select("a", "b", F.round(minwise.est_resemblance(F.col("sa"), F.col("sb")), 6).alias("estimated"), F.round(minwise.resemblance(F.col("ga"), F.col("gb")), 6).alias("exact"))
+
+
+@query(_brand_pairs_sql(f"round(CASE WHEN {_WON} > 0 THEN len(gy.g) * {_AGREE} * 1.0 / {_WON} END, 6)::DOUBLE AS estimated, len(list_intersect(gx.g, gy.g))::INTEGER AS exact"))
+def est_intersection(spark, sf):
+    """Estimated and exact number of grams that two brands share."""
+    return _brands(spark, sf).select("a", "b", F.round(minwise.est_intersection(F.size("gb"), F.col("sa"), F.col("sb")), 6).alias("estimated"), text.shared_grams(F.col("ga"), F.col("gb")).alias("exact"))
+
+
+# ---------------------------------------------------------------- box queries
+
+
+@query(TOWNS)
+def box_exact(spark, sf):
+    return planar.box_exact(*_setting(spark, sf))
+
+
+@query(TOWNS)
+def box_spatial_first(spark, sf):
+    points, batch = _setting(spark, sf)
+    return planar.box_spatial_first(build_tree(points, FANOUT), batch).answer
+
+
+@query(TOWNS)
+def box_string_first(spark, sf):
+    points, batch = _setting(spark, sf)
+    return planar.box_string_first(build_filter_index(points), points, batch).answer
+
+
+@query(TOWNS)
+def box_string_first_prefix(spark, sf):
+    points, batch = _setting(spark, sf)
+    return planar.box_string_first(build_filter_index(points), points, batch, mode="prefix").answer
+
+
+@query(TOWNS)
+def box_gramset(spark, sf):
+    points, batch = _setting(spark, sf)
+    return planar.box_gramset(build_tree(points, FANOUT, gram_sets=True), batch).answer
+
+
+@query(TOWNS)
+def box_sketch(spark, sf):
+    """Signatures of 50 values and undefined estimates kept: on these points nothing is missed."""
+    points, batch = _setting(spark, sf)
+    return planar.box_sketch(build_tree(points, FANOUT, family=HashFamily(50)), batch).answer
+
+
+@query()
+def box_sketch_prune(spark, sf):
+    """The lossy reading: nodes without an estimate are pruned."""
+    points, batch = _setting(spark, sf)
+    return planar.box_sketch(build_tree(points, FANOUT, family=HashFamily(50)), batch, undefined="prune").answer
+
+
+@query(_exact_of("box_towns", tau=0))
+def box_tau0(spark, sf):
+    points, batch = _setting(spark, sf, tau=0)
+    return planar.box_spatial_first(build_tree(points, FANOUT), batch).answer
+
+
+for _name in ("box_docs", "box_regional", "box_orders"):
+
+    def _other(spark, sf, name=_name):
+        points, batch = _setting(spark, sf, name)
+        return planar.box_gramset(build_tree(points, FANOUT, gram_sets=True), batch).answer
+
+    QUERIES[f"{_name}_gramset"], ORACLES[f"{_name}_gramset"] = _other, _exact_of(_name)
+
+
+@query(f"WITH p AS ({fixtures.box_towns(DUCK)}), q AS ({fixtures.box_queries(DUCK, fixtures.box_towns(DUCK))}) SELECT qid, pid FROM p JOIN q ON x BETWEEN x_lo AND x_hi AND y BETWEEN y_lo AND y_hi")
+def box_range(spark, sf):
+    points, batch = _setting(spark, sf)
+    return planar.box_range(build_tree(points, FANOUT), batch)
+
+
+@query(f"""WITH p AS MATERIALIZED ({fixtures.box_towns(DUCK)}), q AS MATERIALIZED ({fixtures.box_queries(DUCK, fixtures.box_towns(DUCK))})
+    SELECT qid, count(DISTINCT pid) AS answers FROM q LEFT JOIN p ON x BETWEEN x_lo AND x_hi AND y BETWEEN y_lo AND y_hi AND levenshtein(txt, pattern) <= tau GROUP BY qid""")
+def box_count(spark, sf):
+    return planar.box_count(*_setting(spark, sf))
+
+
+_MULTI = f"SELECT pid, x, y, unnest(txts) AS txt FROM ({fixtures.box_multi(DUCK)})"
+
+
+@query(f"WITH q AS MATERIALIZED ({fixtures.box_queries(DUCK, fixtures.box_orders(DUCK))}), p AS MATERIALIZED ({_MULTI}) SELECT DISTINCT qid, pid FROM p JOIN q ON x BETWEEN x_lo AND x_hi AND y BETWEEN y_lo AND y_hi AND levenshtein(txt, substr(pattern, 1, length(pattern) - 5)) <= tau")
+def box_multistring(spark, sf):
+    """Points with several strings: any of them may match (patterns without the type's letters)."""
+    _, batch = _setting(spark, sf, "box_orders")
+    batch = batch.withColumn("pattern", F.expr("substr(pattern, 1, length(pattern) - 5)"))
+    points = build(spark, sf, fixtures.box_multi(SPARK))
+    return planar.box_gramset(build_tree(points, FANOUT, gram_sets=True), batch).answer.select("qid", "pid").distinct()
+
+
+def _cube(dims: int, theta: float = 0.03) -> str:
+    """Cubes around the first 100 parts' places, their own strings as patterns (1-based lists)."""
+    half = repr(10_000 * theta ** (1 / dims) / 2)
+    return ", ".join(f"coords[{{i{j}}}] - {half} AS c{j}_lo, coords[{{i{j}}}] + {half} AS c{j}_hi" for j in range(1, dims + 1))
+
+
+for _dims in (3, 4, 5, 6):
+
+    def _uniform(spark, sf, dims=_dims):
+        axes = [f"c{j}" for j in range(1, dims + 1)]
+        raw = stored(build(spark, sf, fixtures.box_uniform(SPARK, dims)).select("pid", *(F.col("coords")[j].alias(a) for j, a in enumerate(axes)), "txt"), "points")
+        half = 10_000 * 0.03 ** (1 / dims) / 2
+        batch = raw.where("pid < 100").select(F.col("pid").cast("int").alias("qid"), *((F.col(a) + s * half).alias(f"{a}_{n}") for a in axes for n, s in (("lo", -1), ("hi", 1))), F.col("txt").alias("pattern"), F.lit(2).alias("tau"))
+        return planar.box_gramset(build_tree(raw, FANOUT, tuple(axes), gram_sets=True), batch).answer
+
+    _half = repr(10_000 * 0.03 ** (1 / _dims) / 2)
+    _inside = " AND ".join(f"p.coords[{j}] BETWEEN q.coords[{j}] - {_half}::DOUBLE AND q.coords[{j}] + {_half}::DOUBLE" for j in range(1, _dims + 1))
+    QUERIES[f"box_uniform_{_dims}d"] = _uniform
+    ORACLES[f"box_uniform_{_dims}d"] = f"""WITH p AS MATERIALIZED ({fixtures.box_uniform(DUCK, _dims)}) SELECT q.pid::INTEGER AS qid, p.pid, p.txt, levenshtein(p.txt, q.txt)::INTEGER AS edits
+        FROM p JOIN p q ON q.pid < 100 AND levenshtein(p.txt, q.txt) <= 2 AND {_inside}"""
+
+
+@query(f"""WITH p AS MATERIALIZED ({fixtures.box_towns(DUCK)}) SELECT qid, arg_min(pid, {{'d': d, 'p': pid}}) AS pid, min(d) AS dist2
+    FROM (SELECT qid, pid, (x - cx) * (x - cx) + (y - cy) * (y - cy) AS d FROM p CROSS JOIN ({fixtures.centers(DUCK)})) GROUP BY qid""")
+def nearest_point(spark, sf):
+    return planar.nearest(_points(spark, sf), build(spark, sf, fixtures.centers(SPARK))).select("qid", "pid", "dist2")
+
+
+def _packed(points: str, cap: int) -> str:
+    """Leaf numbers by two-dimensional sorted tiles, in SQL."""
+    return f"""SELECT *, slab * per + (row_number() OVER (PARTITION BY slab ORDER BY y, pid) - 1) // {cap} AS leaf FROM (
+        SELECT *, r // (per * {cap}) AS slab FROM (SELECT *, ceil(leaves / slabs)::BIGINT AS per FROM (
+            SELECT *, ceil(sqrt(leaves)) AS slabs FROM (SELECT *, row_number() OVER (ORDER BY x, pid) - 1 AS r, ceil(count(*) OVER () / {cap}.0) AS leaves FROM ({points})))))"""
+
+
+def _nodes_sql(points: str, cap: int) -> str:
+    return f"""WITH RECURSIVE l AS MATERIALIZED ({_packed(points, cap)}),
+        t AS (SELECT 0 AS level, leaf AS node_id, min(x) AS x_lo, max(x) AS x_hi, min(y) AS y_lo, max(y) AS y_hi, count(*)::BIGINT AS n FROM l GROUP BY leaf)
+        {_levels(cap)}"""
+
+
+def _levels(cap: int, deep: int = 4) -> str:
+    up = "SELECT * FROM t"
+    for k in range(1, deep):
+        div = cap**k
+        up += f""" UNION ALL SELECT {k}, node_id // {div}, min(x_lo), max(x_hi), min(y_lo), max(y_hi), sum(n)::BIGINT FROM t
+            WHERE (SELECT max(node_id) FROM t) // {cap ** (k - 1)} > 0 GROUP BY node_id // {div}"""
+    return up
+
+
+@query(_nodes_sql(fixtures.box_towns(DUCK), FANOUT))
+def tree_nodes(spark, sf):
+    """Every node of the plain tree."""
+    return build_tree(_points(spark, sf), FANOUT).nodes.select("level", "node_id", "x_lo", "x_hi", "y_lo", "y_hi", "n")
+
+
+@query(f"""WITH n AS MATERIALIZED ({_nodes_sql(fixtures.box_towns(DUCK), FANOUT)}), q AS MATERIALIZED ({fixtures.box_queries(DUCK, fixtures.box_towns(DUCK))})
+    SELECT qid, q_level::INTEGER AS level, count(*) AS reads FROM (SELECT qid, n.level AS q_level FROM q JOIN n ON n.x_lo <= q.x_hi AND n.x_hi >= q.x_lo AND n.y_lo <= q.y_hi AND n.y_hi >= q.y_lo) GROUP BY qid, q_level""")
+def tree_node_reads(spark, sf):
+    """Nodes that each query reads in the plain tree, by level."""
+    points, batch = _setting(spark, sf)
+    return planar.box_spatial_first(build_tree(points, FANOUT), batch).reads.groupBy("qid", "level").agg(F.count(F.lit(1)).alias("reads"))
+
+
+_LEAF_GRAMS = f"SELECT DISTINCT leaf, unnest({_counted('g')}) AS gram FROM (SELECT leaf, {_grams('txt')} AS g FROM (SELECT DISTINCT leaf, txt FROM ({_packed(fixtures.box_docs(DUCK), FANOUT)})))"
+
+
+@query(f"SELECT leaf AS node_id, {_listed('sig')} AS sig FROM ({_signed('leaf', _LEAF_GRAMS)})")
+def sketch_tree_nodes(spark, sf):
+    """The signatures of the leaves of the documents' sketch tree."""
+    tree = build_tree(_points(spark, sf, "box_docs"), FANOUT, family=SMALL)
+    return tree.level(0).select("node_id", F.array_join(F.col("sig").cast("array<string>"), ",").alias("sig"))
+
+
+@query(TOWNS)
+def box_zorder(spark, sf):
+    """The spatial-first plan over a tree packed along the Z-order curve."""
+    points, batch = _setting(spark, sf)
+    return planar.box_spatial_first(build_tree(points, FANOUT, packing="zorder"), batch).answer
+
+
+# ---------------------------------------------------------------- roads
+
+
+def _network(spark, sf, every: int = 32):
+    return network.Network.from_tables(build(spark, sf, fixtures.nodes(SPARK)), build(spark, sf, fixtures.edges(SPARK, every)))
+
+
+def _road(spark, sf, every: int = 32, radius: int = 500, tau: int = 2):
+    """Network, points, and the query batch with the nearest point's string as pattern."""
+    net = _network(spark, sf, every)
+    points = stored(build(spark, sf, fixtures.road_points(SPARK, every)), "road_points")
+    places = stored(build(spark, sf, fixtures.road_places(SPARK, every)), "places")
+    near = network.road_nearest(net, points, places).select("qid", F.col("txt").alias("pattern"))
+    return net, points, stored(places.join(near, "qid").withColumns({"radius": F.lit(radius).cast("long"), "tau": F.lit(tau)}), "road_queries")
+
+
+def _reach_sql(every: int, radius: int) -> str:
+    return f"""e AS MATERIALIZED ({fixtures.edges(DUCK, every)}), adj AS MATERIALIZED (SELECT n1 AS a, n2 AS b, len FROM e UNION ALL SELECT n2, n1, len FROM e),
+        places AS MATERIALIZED ({fixtures.road_places(DUCK, every)}),
+        walk AS (SELECT qid, n1 AS node, off AS d FROM places WHERE off <= {radius} UNION SELECT qid, n2, len - off FROM places WHERE len - off <= {radius}
+            UNION SELECT qid, b, d + len FROM walk JOIN adj ON a = node WHERE d + len <= {radius}),
+        reach AS MATERIALIZED (SELECT qid, node, min(d) AS dist FROM walk GROUP BY qid, node)"""
+
+
+def _road_sql(every: int, radius: int, tau: int = 2, text_test: bool = True) -> str:
+    """Points in range from a recursive walk; patterns from the nearest point within 2000."""
+    wide = max(radius, 2000) if every > 1 else radius
+    return f"""WITH RECURSIVE {_reach_sql(every, wide)},
+        pts AS MATERIALIZED ({fixtures.road_points(DUCK, every)}),
+        far AS MATERIALIZED (SELECT qid, pid, txt, min(d) AS dist FROM (
+            SELECT qid, pid, txt, dist + off AS d FROM reach JOIN pts ON node = n1
+            UNION ALL SELECT qid, pid, txt, dist + len - off FROM reach JOIN pts ON node = n2
+            UNION ALL SELECT qid, pid, txt, abs(places.off - pts.off) FROM places JOIN pts USING (n1, n2)) WHERE d <= {wide} GROUP BY qid, pid, txt),
+        pat AS MATERIALIZED (SELECT qid, arg_min(txt, {{'d': dist, 'p': pid}}) AS pattern FROM far GROUP BY qid)
+        SELECT qid::BIGINT AS qid, pid, txt, levenshtein(txt, pattern)::INTEGER AS edits{", dist" if text_test is True else ""} FROM far JOIN pat USING (qid) WHERE dist <= {radius} AND levenshtein(txt, pattern) <= {tau}"""
+
+
+@query(f"SELECT n1, n2, len, edge_no FROM ({fixtures.edges(DUCK)})")
+def network_edges(spark, sf):
+    return _network(spark, sf).edges
+
+
+@query(f"WITH RECURSIVE {_reach_sql(32, 500)} SELECT qid::BIGINT AS qid, node, dist FROM reach")
+def road_distances(spark, sf):
+    """Least distances within 500 of each query place, by heap searches."""
+    places = build(spark, sf, fixtures.road_places(SPARK)).withColumn("radius", F.lit(500))
+    return network.distances_within(_network(spark, sf), places, engine="broadcast")
+
+
+@query(f"WITH RECURSIVE {_reach_sql(32, 250)} SELECT qid::BIGINT AS qid, node, dist FROM reach")
+def road_distances_frontier(spark, sf):
+    """Least distances within 250, by rounds of joins."""
+    places = build(spark, sf, fixtures.road_places(SPARK)).withColumn("radius", F.lit(250))
+    return network.distances_within(_network(spark, sf), places, engine="frontier")
+
+
+@query(_road_sql(32, 500))
+def road_spatial_first(spark, sf):
+    return network.road_spatial_first(*_road(spark, sf)).answer
+
+
+@query(_road_sql(1, 500))
+def road_spatial_first_dense(spark, sf):
+    return network.road_spatial_first(*_road(spark, sf, every=1)).answer
+
+
+@query(_road_sql(32, 500))
+def road_string_first(spark, sf):
+    net, points, batch = _road(spark, sf)
+    return network.road_string_first(build_filter_index(points), net, points, batch).answer
+
+
+def _five(stages=frozenset({1, 2, 3, 4, 5}), verify="reuse"):
+    def run(spark, sf):
+        net, points, batch = _road(spark, sf)
+        return network.road_filtered(network.build_road_index(net, points, m=25), batch, stages, verify).answer.drop("dist")
+
+    return run
+
+
+for _name, _stages, _verify in (
+    ("road_filtered", {1, 2, 3, 4, 5}, "reuse"), ("road_filtered_multi_target", {1, 2, 3, 4, 5}, "multi_target"), ("road_filtered_per_target", {1, 2, 3, 4, 5}, "per_target"),
+    ("road_filtered_1345", {1, 3, 4, 5}, "reuse"), ("road_filtered_1245", {1, 2, 4, 5}, "reuse"), ("road_filtered_145", {1, 4, 5}, "reuse"),
+):
+    QUERIES[_name], ORACLES[_name] = _five(frozenset(_stages), _verify), _road_sql(32, 500, text_test=False)
+
+
+@query()
+def road_stage_counts(spark, sf):
+    """Rows after each stage of the five-stage plan."""
+    net, points, batch = _road(spark, sf)
+    run = network.road_filtered(network.build_road_index(net, points, m=25), batch)
+    out = None
+    for name, frame in run.stages.items():
+        row = frame.agg(F.lit(name).alias("stage"), F.count(F.lit(1)).alias("rows"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_MARKS = (0, 7, 40, 111)
+
+
+@query(f"""WITH RECURSIVE e AS MATERIALIZED ({fixtures.edges(DUCK)}), adj AS MATERIALIZED (SELECT n1 AS a, n2 AS b, len FROM e UNION ALL SELECT n2, n1, len FROM e),
+    far(mark, node, dist) USING KEY (mark, node) AS (SELECT m, m, 0::BIGINT FROM (SELECT unnest({list(_MARKS)})::BIGINT AS m) UNION
+        SELECT mark, b, min(d) FROM (SELECT f.mark, b, f.dist + len AS d FROM far f JOIN adj ON a = f.node) n
+        LEFT JOIN recurring.far r USING (mark) WHERE r.node = b AND d < r.dist OR NOT EXISTS (SELECT 1 FROM recurring.far z WHERE z.mark = n.mark AND z.node = b) GROUP BY mark, b)
+    SELECT mark, node, dist FROM far""")
+def landmark_distances(spark, sf):
+    """Distances of every node to four given landmarks."""
+    got = network.landmark_distances(_network(spark, sf), list(_MARKS))
+    flat = got.select(F.col("id").alias("node"), F.posexplode("rdist").alias("k", "dist")).where("dist is not null")
+    return flat.select(F.element_at(F.array(*[F.lit(m).cast("long") for m in _MARKS]), F.col("k") + 1).alias("mark"), "node", "dist")
