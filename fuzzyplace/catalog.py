@@ -475,3 +475,174 @@ def landmark_distances(spark, sf):
     got = network.landmark_distances(_network(spark, sf), list(_MARKS))
     flat = got.select(F.col("id").alias("node"), F.posexplode("rdist").alias("k", "dist")).where("dist is not null")
     return flat.select(F.element_at(F.array(*[F.lit(m).cast("long") for m in _MARKS]), F.col("k") + 1).alias("mark"), "node", "dist")
+
+
+# ---------------------------------------------------------------- answer sizes
+
+from fuzzyplace.operators import selectivity  # noqa: E402
+from fuzzyplace.plans import measures  # noqa: E402
+from fuzzyplace.streaming import standing  # noqa: E402
+
+GRID = 16
+ELL = HashFamily(20)
+_GRID_SQL = "SELECT *, (least(greatest(floor(x * 4 / 10000), 0), 3) * 4 + least(greatest(floor(y * 4 / 10000), 0), 3))::BIGINT AS bucket FROM ({0})"
+_TOWNS_SQL, _TOWNS_Q = fixtures.box_towns(DUCK), fixtures.box_queries(DUCK, fixtures.box_towns(DUCK), count=25)
+_LM = f"""p AS MATERIALIZED ({_GRID_SQL.format(_TOWNS_SQL)}), q AS MATERIALIZED ({_TOWNS_Q}),
+    t AS MATERIALIZED (SELECT txt, unnest({_counted('g')}) AS gram FROM (SELECT txt, {_grams('txt')} AS g FROM (SELECT DISTINCT txt FROM p))),
+    lists AS MATERIALIZED (SELECT bucket, pid AS sid, gram FROM p JOIN t USING (txt)),
+    qg AS MATERIALIZED (SELECT qid, length(pattern) - 1 - (tau - 1) * 2 AS need, unnest({_counted('g')}) AS gram FROM (SELECT *, {_grams('pattern')} AS g FROM q))"""
+_RHO = "rho AS MATERIALIZED (SELECT qid, bucket, count(*)::DOUBLE AS rho FROM (SELECT qid, bucket, sid, need FROM lists JOIN qg USING (gram) GROUP BY ALL HAVING count(*) >= need) GROUP BY ALL)"
+_EST_VALUES = ", ".join(f"({i}, {a}, {b})" for i, (a, b) in enumerate(ELL.rows))
+_RHO_EST = f"""slots AS MATERIALIZED (SELECT bucket, gram, count(*) AS n, slot, min((fa * sid + fb) % {minwise.PRIME}) AS v FROM lists CROSS JOIN (VALUES {_EST_VALUES}) f(slot, fa, fb) GROUP BY bucket, gram, slot),
+    met AS MATERIALIZED (SELECT qid, need, bucket, gram, n, slot, v, min(v) OVER (PARTITION BY qid, bucket, slot) AS low FROM slots JOIN qg USING (gram)),
+    longest AS (SELECT qid, bucket, max({{'n': n, 'g': gram}}) AS top FROM met GROUP BY ALL),
+    flags AS (SELECT qid, bucket, slot, max(need) AS need, count(*) FILTER (v = low) AS holders, max(CASE WHEN gram = top.g THEN (v = low)::INTEGER END) AS own, max(top.n) AS len FROM met JOIN longest USING (qid, bucket) GROUP BY ALL),
+    rho AS MATERIALIZED (SELECT qid, bucket, coalesce(avg((holders >= need)::INTEGER) * max(len) / nullif(avg(own), 0), 0)::DOUBLE AS rho FROM flags GROUP BY qid, bucket)"""
+_SPACE = """b AS (SELECT bucket, count(*) AS n, min(x) AS xl, max(x) AS xh, min(y) AS yl, max(y) AS yh FROM p GROUP BY bucket),
+    sp AS MATERIALIZED (SELECT qid, bucket, n, (least(xh, x_hi) - greatest(xl, x_lo)) / (xh - xl) * (least(yh, y_hi) - greatest(yl, y_lo)) / (yh - yl) AS fraction
+        FROM b JOIN q ON least(xh, x_hi) > greatest(xl, x_lo) AND least(yh, y_hi) > greatest(yl, y_lo))"""
+_SUM = "SELECT qid, round(coalesce(sum(fraction * rho), 0), 4)::DOUBLE AS estimate FROM q LEFT JOIN (SELECT qid, fraction, rho FROM sp JOIN rho USING (qid, bucket)) USING (qid) GROUP BY qid"
+
+
+def _sized(spark, sf):
+    points, batch = _setting(spark, sf, count=25)
+    return stored(selectivity.bucket_grid(points, GRID), "points"), batch
+
+
+@query(f"WITH {_LM}, {_RHO} SELECT qid, bucket, rho FROM rho")
+def text_lm_exact(spark, sf):
+    """Ids in enough of the pattern's lists, per grid bucket."""
+    return selectivity.lm_exact(*_sized(spark, sf))
+
+
+@query(f"WITH {_LM}, {_RHO_EST} SELECT qid, bucket, round(rho, 4) AS rho FROM rho")
+def text_lm_estimate(spark, sf):
+    """The same, estimated from list signatures."""
+    points, batch = _sized(spark, sf)
+    got = selectivity.lm_estimate(selectivity.build_gram_sketch(points, ELL), batch, selectivity.bucket_table(points).select("bucket", "n"))
+    return got.select("qid", "bucket", F.round("rho", 4).alias("rho"))
+
+
+@query(f"WITH {_LM}, {_SPACE} SELECT qid, bucket, round(fraction, 6) AS fraction, round(n * fraction, 4) AS points FROM sp")
+def spatial_estimate(spark, sf):
+    points, batch = _sized(spark, sf)
+    got = selectivity.spatial_estimate(selectivity.bucket_table(points), batch)
+    return got.select("qid", "bucket", F.round("fraction", 6).alias("fraction"), F.round("points", 4).alias("points"))
+
+
+@query(f"WITH {_LM}, {_RHO_EST}, {_SPACE} {_SUM}")
+def bucket_estimate(spark, sf):
+    """Estimated answer sizes over grid buckets."""
+    points, batch = _sized(spark, sf)
+    buckets = selectivity.bucket_table(points)
+    rho = selectivity.lm_estimate(selectivity.build_gram_sketch(points, ELL), batch, buckets.select("bucket", "n"))
+    return selectivity.estimate(buckets, rho, batch).select("qid", F.round("estimate", 4).alias("estimate"))
+
+
+@query(f"""SELECT bucket, round(count(DISTINCT txt) * count(*) * (max(x) - min(x) + max(y) - min(y)), 2)::DOUBLE AS quality FROM ({_GRID_SQL.format(_TOWNS_SQL)}) GROUP BY bucket""")
+def bucket_quality(spark, sf):
+    """The quality of grid buckets with every distinct string its own neighbourhood."""
+    points, _ = _points(spark, sf), None
+    held = selectivity.bucket_grid(points, GRID).groupBy("bucket").agg(F.countDistinct("txt").alias("eta"), F.count(F.lit(1)).alias("n"), *[(F.max(a) - F.min(a)).alias(f"s_{a}") for a in ("x", "y")])
+    return held.select("bucket", F.round(selectivity.bucket_quality(F.col("eta"), F.col("n"), F.col("s_x"), F.col("s_y")), 2).alias("quality"))
+
+
+@query()
+def neighbourhoods(spark, sf):
+    """Neighbourhoods of the strings of each leaf."""
+    tree = build_tree(_points(spark, sf), FANOUT)
+    return selectivity.count_neighbourhoods(tree.points, "leaf_id").select("leaf_id", "eta")
+
+
+def _grouped(spark, sf, k=20):
+    points, batch = _setting(spark, sf)
+    return stored(selectivity.bucket_nodes(build_tree(points, FANOUT), k), "points"), batch
+
+
+@query()
+def bucket_nodes(spark, sf):
+    """Buckets by grouping tree nodes: count, neighbourhoods bound and box."""
+    points, _ = _grouped(spark, sf)
+    return selectivity.bucket_table(points)
+
+
+@query()
+def relative_error(spark, sf):
+    """Mean relative error of the estimate, for grid buckets and for grouped nodes."""
+    points, batch = _grouped(spark, sf)
+    truth, out = planar.box_count(points, batch), None
+    for name, held in (("nodes", points), ("grid", selectivity.bucket_grid(points.drop("bucket"), GRID))):
+        buckets = selectivity.bucket_table(held)
+        rho = selectivity.lm_estimate(selectivity.build_gram_sketch(held, HashFamily(50)), batch, buckets.select("bucket", "n"))
+        row = measures.relative_error(selectivity.estimate(buckets, rho, batch), truth).agg(F.lit(name).alias("buckets"), F.avg("error").alias("error"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query()
+def recall_by_reading(spark, sf):
+    """Mean recall and node reads of the sketch tree under both readings of an undefined estimate."""
+    points, batch = _setting(spark, sf)
+    tree, truth, out = build_tree(points, FANOUT, family=HashFamily(50)), planar.box_exact(points, batch), None
+    for rule in ("keep", "prune"):
+        run = planar.box_sketch(tree, batch, undefined=rule)
+        row = measures.recall(run.answer, truth).agg(F.lit(rule).alias("undefined"), F.avg("recall").alias("recall")).join(measures.node_reads(run, batch).agg(F.avg("reads").alias("reads")))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+# ---------------------------------------------------------------- around the methods
+
+
+@query(f"""WITH m AS ({TOWNS}) SELECT r_name, n_name, count(*) AS matches FROM m JOIN orders ON o_orderkey = pid JOIN customer ON c_custkey = o_custkey
+    JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY ROLLUP (r_name, n_name)""")
+def matches_rollup(spark, sf):
+    """Matches of the batch by region and nation, with totals."""
+    found = stored(planar.box_exact(*_setting(spark, sf)), "matches")
+    place = build(spark, sf, "select o_orderkey as pid, r_name, n_name from orders join customer on c_custkey = o_custkey join nation on n_nationkey = c_nationkey join region on r_regionkey = n_regionkey")
+    return place.join(F.broadcast(found), "pid").rollup("r_name", "n_name").agg(F.count(F.lit(1)).alias("matches"))
+
+
+@query(f"WITH m AS ({TOWNS}) SELECT qid, pid, edits, row_number() OVER (PARTITION BY qid ORDER BY edits, pid)::INTEGER AS rank FROM m QUALIFY rank <= 3")
+def matches_topk(spark, sf):
+    """The three nearest matches of each query by edits."""
+    from pyspark.sql import Window
+
+    found = planar.box_exact(*_setting(spark, sf))
+    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("edits", "pid")))
+    return ranked.where("rank <= 3").select("qid", "pid", "edits", "rank")
+
+
+@query("SELECT DISTINCT a.p_name AS a, b.p_name AS b, levenshtein(a.p_name, b.p_name)::INTEGER AS edits FROM (SELECT DISTINCT p_name FROM part) a JOIN (SELECT DISTINCT p_name FROM part) b ON a.p_name < b.p_name AND levenshtein(a.p_name, b.p_name) <= 2")
+def fuzzy_join_parts(spark, sf):
+    """Pairs of part names within 2 edits, through the filter index."""
+    from fuzzyplace.operators.filter_index import matching_strings
+
+    names = build(spark, sf, "select distinct p_name as txt from part")
+    asked = names.select(F.xxhash64("txt").alias("qid"), F.col("txt").alias("pattern"), F.lit(2).alias("tau"))
+    found = matching_strings(build_filter_index(names), asked).join(asked, "qid").where("pattern < txt")
+    return found.select(F.col("pattern").alias("a"), F.col("txt").alias("b"), "edits").distinct()
+
+
+_STANDING = [(0, 0.0, 10_000.0, 0.0, 10_000.0, "purchse", 1), (1, 0.0, 5_000.0, 0.0, 5_000.0, "clik", 1)]
+
+
+@query(f"""SELECT qid, strftime(date_trunc('hour', ts), '%Y-%m-%d %H:00') AS hour, count(*) AS matches FROM (
+        SELECT ts, event_type, {DUCK.hx("'sx' || user_id::VARCHAR")} % 10000 AS x, {DUCK.hx("'sy' || user_id::VARCHAR")} % 10000 AS y FROM events)
+    JOIN (VALUES (0, 10000, 'purchse'), (1, 5000, 'clik')) q(qid, side, pattern) ON x <= side AND y <= side AND levenshtein(event_type, pattern) <= 1 GROUP BY ALL""")
+def stream_matches_window(spark, sf):
+    """Hourly matches of two standing queries, from a file stream of the events run to its end."""
+    import uuid
+
+    from fuzzyplace.sources.storage import shared_folder
+    from fuzzyplace.sources.tables import QUERY_SCHEMA
+
+    batch = spark.createDataFrame(_STANDING, QUERY_SCHEMA)
+    stream = spark.readStream.schema(standing.EVENT_SCHEMA).option("pathGlobFilter", "events*.parquet").parquet(sf)
+    matches = standing.standing_matches(standing.sightings(stream), batch)
+    counted = standing.match_counts(matches)
+    name, base = f"stream_{uuid.uuid4().hex}", f"{shared_folder(spark).rstrip('/')}"
+    # Complete mode keeps all windows: a file stream of a finished table has no late rows to drop.
+    running = counted.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{base}/{name}").trigger(availableNow=True).start()
+    running.awaitTermination()
+    return spark.table(name).select("qid", F.date_format("start", "yyyy-MM-dd HH:00").alias("hour"), "matches")

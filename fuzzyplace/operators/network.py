@@ -111,11 +111,11 @@ def distances_within(net: Network, sources: DataFrame, radius: str | None = "rad
     known = _ends(sources, key).withColumn(key, F.col(key).cast("long")).join(small(limits), key).where(F.col("limit").isNull() | (F.col("dist") <= F.col("limit")))
     known = stored(known.groupBy(key, "node", "limit").agg(F.min("dist").alias("dist")).withColumn("fresh", F.lit(True)), "reach")
     while True:
-        front = known.where("fresh").join(net.adj, "node").select(key, F.col("nbr").alias("node"), "limit", (F.col("dist") + F.col("len")).alias("dist"))
-        front = front.where(F.col("limit").isNull() | (F.col("dist") <= F.col("limit"))).groupBy(key, "node", "limit").agg(F.min("dist").alias("found"))
-        merged = known.drop("fresh").join(front, [key, "node"], "full_outer").select(
-            key, "node", F.coalesce(known["limit"], front["limit"]).alias("limit"), F.least("dist", "found").alias("dist"), (F.col("found").isNotNull() & (F.col("dist").isNull() | (F.col("found") < F.col("dist")))).alias("fresh")
-        )
+        front = known.where("fresh").join(net.adj, "node").select(key, F.col("nbr").alias("node"), F.col("limit").alias("cap"), (F.col("dist") + F.col("len")).alias("found"))
+        front = front.where(F.col("cap").isNull() | (F.col("found") <= F.col("cap"))).groupBy(key, "node", "cap").agg(F.min("found").alias("found"))
+        nearer = F.col("found").isNotNull() & (F.col("dist").isNull() | (F.col("found") < F.col("dist")))
+        merged = known.drop("fresh").join(front, [key, "node"], "full_outer")
+        merged = merged.select(key, "node", F.coalesce("limit", "cap").alias("limit"), F.least("dist", "found").alias("dist"), nearer.alias("fresh"))
         known = stored(merged, "reach")
         if known.where("fresh").isEmpty():
             return known.select(key, "node", "dist")
@@ -188,22 +188,52 @@ def pick_seeds(points: DataFrame, m: int) -> DataFrame:
     return points.orderBy(F.xxhash64("pid"), "pid").limit(m).select(F.col("pid").alias("seed"), "n1", "n2", "len", "off")
 
 
-def partition_cells(net: Network, points: DataFrame, m: int = 100, seeds: DataFrame | None = None) -> DataFrame:
-    """(n1, n2, cell): each edge with the seed nearest to one of its ends, ties to the smaller seed.
+def nearest_seed(net: Network, seeds: DataFrame, engine: str = "auto") -> DataFrame:
+    """(node, best struct<dist, seed>): one multi-source search carries the least (distance, seed) to every node.
 
-    One multi-source search carries the least (distance, seed) to every node.
+    Like all searches it runs over the whole adjacency in a task below the stated network size,
+    and by rounds of joins beyond.
     """
-    seeds = pick_seeds(points, m) if seeds is None else seeds
-    known = stored(_ends(seeds, "seed").groupBy("node").agg(F.min(F.struct("dist", "seed")).alias("best")).withColumn("fresh", F.lit(True)), "cells")
+    if engine == "auto":
+        engine = "broadcast" if net.n_edges <= BROADCAST_EDGES else "frontier"
+    starts = _ends(seeds, "seed").groupBy("node").agg(F.min(F.struct("dist", "seed")).alias("best"))
+    if engine == "broadcast":
+        shipped = net.edges.sparkSession.sparkContext.broadcast(_csr(net))
+        schema = pa.schema([("node", pa.int64()), ("dist", pa.int64()), ("seed", pa.int64())])
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            ids, offsets, nbrs, lens = shipped.value
+            heap = [(r["dist"], r["seed"], r["node"]) for batch in batches for r in batch.to_pylist()]
+            heapq.heapify(heap)
+            best: dict[int, tuple[int, int]] = {}
+            while heap:
+                d, seed, n = heapq.heappop(heap)
+                if n in best:
+                    continue
+                best[n] = (d, seed)
+                i = int(np.searchsorted(ids, n))
+                if i < len(ids) and ids[i] == n:
+                    for j in range(offsets[i], offsets[i + 1]):
+                        if int(nbrs[j]) not in best:
+                            heapq.heappush(heap, (d + int(lens[j]), seed, int(nbrs[j])))
+            yield pa.RecordBatch.from_arrays([pa.array(list(best), pa.int64()), pa.array([b[0] for b in best.values()], pa.int64()), pa.array([b[1] for b in best.values()], pa.int64())], schema=schema)
+
+        # All seeds (m of them) start one search, so they meet in one task.
+        found = starts.select("node", "best.dist", "best.seed").coalesce(1).mapInArrow(run, "node long, dist long, seed long")
+        return found.select("node", F.struct("dist", "seed").alias("best"))
+    known = stored(starts.withColumn("fresh", F.lit(True)), "cells")
     while True:
-        front = known.where("fresh").join(net.adj, "node").select(F.col("nbr").alias("node"), F.struct((F.col("best.dist") + F.col("len")).alias("dist"), F.col("best.seed").alias("seed")).alias("best"))
-        front = front.groupBy("node").agg(F.min("best").alias("found"))
-        merged = known.drop("fresh").join(front, "node", "full_outer")
+        front = known.where("fresh").join(net.adj, "node").select(F.col("nbr").alias("node"), F.struct((F.col("best.dist") + F.col("len")).alias("dist"), F.col("best.seed").alias("seed")).alias("found"))
+        merged = known.drop("fresh").join(front.groupBy("node").agg(F.min("found").alias("found")), "node", "full_outer")
         better = F.col("found").isNotNull() & (F.col("best").isNull() | (F.col("found") < F.col("best")))
         known = stored(merged.select("node", F.when(better, F.col("found")).otherwise(F.col("best")).alias("best"), better.alias("fresh")), "cells")
         if known.where("fresh").isEmpty():
-            break
-    near = known.select("node", "best")
+            return known.select("node", "best")
+
+
+def partition_cells(net: Network, points: DataFrame, m: int = 100, seeds: DataFrame | None = None, engine: str = "auto") -> DataFrame:
+    """(n1, n2, cell): each edge with the seed nearest to one of its ends, ties to the smaller seed."""
+    near = stored(nearest_seed(net, pick_seeds(points, m) if seeds is None else seeds, engine), "near_seed")
     ends = net.edges.join(near.select(F.col("node").alias("n1"), F.col("best").alias("b1")), "n1", "left").join(near.select(F.col("node").alias("n2"), F.col("best").alias("b2")), "n2", "left")
     # Edges that no seed reaches form the cell -1.
     return ends.select("n1", "n2", F.coalesce(F.least("b1", "b2")["seed"], F.lit(-1)).alias("cell"))
