@@ -7,12 +7,13 @@ location is an edge and an offset from its smaller node. Points are (pid, n1, n2
 from __future__ import annotations
 
 import heapq
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from fuzzyplace.functions import text
@@ -255,6 +256,38 @@ def pick_landmarks(net: Network, count: int = 4, strategy: str = "farthest") ->
     return chosen
 
 
+def planar_landmarks(net: Network, places: DataFrame, count: int = 4, optimise: bool = False, tries: int = 4, sample: int = 64) -> list[int]:
+    """One landmark per sector around the middle of the places (id, x, y): the node farthest by road.
+
+    With ``optimise`` each sector's landmark may give way to one of its next ``tries`` farthest nodes if that
+    raises the mean lower bound over pairs of a hash sample of nodes.
+    """
+    middle = places.agg(F.avg("x").alias("mx"), F.avg("y").alias("my")).first()
+    dx, dy = F.col("x") - middle["mx"], F.col("y") - middle["my"]
+    start = places.orderBy(dx * dx + dy * dy, "id").first()["id"]
+    sector = F.least(F.floor((F.atan2(dy, dx) + math.pi) * count / (2 * math.pi)), F.lit(count - 1))
+    far = landmark_distances(net, [start]).select("id", F.col("rdist")[0].alias("d")).where("d is not null")
+    ranked = places.select("id", sector.alias("sector")).join(far, "id").withColumn("rank", F.row_number().over(Window.partitionBy("sector").orderBy(F.desc("d"), "id")))
+    # At most count * (tries + 1) rows come to the driver.
+    rows = ranked.where(F.col("rank") <= (1 + tries if optimise else 1)).orderBy("sector", "rank").collect()
+    groups = [[r["id"] for r in rows if r["sector"] == k] for k in range(count)]
+    groups = [g for g in groups if g]
+    chosen = [g[0] for g in groups]
+    if not optimise:
+        return chosen
+    every = [i for g in groups for i in g]
+    held = landmark_distances(net, every).orderBy(F.xxhash64("id"), "id").limit(sample).collect()
+    table = {m: np.array([np.nan if r["rdist"][k] is None else r["rdist"][k] for r in held], float) for k, m in enumerate(every)}
+
+    def mean_bound(marks: list[int]) -> float:
+        gaps = np.stack([np.abs(table[m][:, None] - table[m][None, :]) for m in marks])
+        return float(np.nanmean(np.nanmax(np.nan_to_num(gaps), axis=0)))
+
+    for k, g in enumerate(groups):
+        chosen = max(([*chosen[:k], other, *chosen[k + 1 :]] for other in g), key=mean_bound)
+    return chosen
+
+
 def landmark_distances(net: Network, marks: list[int], engine: str = "auto") -> DataFrame:
     """(id, rdist): for every node its distances to the landmarks, in their order; NULL where unreachable."""
     spark = net.edges.sparkSession

@@ -88,3 +88,11 @@ def test_nearest_along_roads(world):
     got = {r["qid"]: (r["dist"], r["pid"]) for r in network.road_nearest(net, pts, qs.drop("radius", "pattern", "tau"), widths=(20,)).collect()}
     for q in got:
         assert got[q] == min((d, p) for (k, p), d in dist.items() if k == q and d is not None)
+
+
+def test_landmark_strategies(spark, world):
+    net, *_ = world
+    places = spark.createDataFrame([(i, float(i % 6), float(i // 6)) for i in range(25)], "id long, x double, y double")
+    plain, better = network.planar_landmarks(net, places, 4), network.planar_landmarks(net, places, 4, optimise=True)
+    assert len(set(plain)) == len(set(better)) == 4
+    assert len(set(network.pick_landmarks(net, 4, "random"))) == 4 and len(set(network.pick_landmarks(net, 4))) == 4
