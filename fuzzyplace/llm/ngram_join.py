@@ -41,7 +41,7 @@ PERCENT = 80
 #: Percent of a set by which the hash-order prefix is longer than it must be.
 SLACK = 10
 #: Tokens, with so many added for each set, that a block of sets may hold.
-BLOCK_WEIGHT, SET_WEIGHT = 64_000, 250
+BLOCK_WEIGHT, SET_WEIGHT = 128_000, 250
 #: Ids that may be broadcast (8 bytes each).
 BROADCAST_IDS = 1_000_000
 #: Bytes of text hashed in one vector step.
@@ -179,32 +179,46 @@ def block_links(docs: np.ndarray, labels: np.ndarray, sides: np.ndarray, sets: l
     return out
 
 
+def pack_block(table: pa.Table) -> pa.Table:
+    """One row for the members of a block: ids, labels, set sizes, and the sets one after another."""
+    sets = [_tokens(x) for x in table.column("toks").to_pylist()]
+    values = [table.column("block")[0].as_py(), table.column("doc").to_numpy().astype("<i8").tobytes(), table.column("label").to_numpy().astype("<i8").tobytes()]
+    values += [np.array([len(x) for x in sets], "<i8").tobytes(), np.concatenate(sets).tobytes()]
+    names = ("block", "docs", "labels", "sizes", "toks")
+    return pa.table({n: pa.array([v], pa.int64() if n == "block" else pa.binary()) for n, v in zip(names, values, strict=True)})
+
+
 def shingle_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS) -> DataFrame:
-    """(id, n_shingles, sig, prefix array<long>): set size, 128-bit digest of the set (null if empty), hash-order prefix."""
+    """(id, n_shingles, sig): set size and 128-bit digest of the set (null if it is empty)."""
+
+    def run(cols):
+        sets = [shingles(text, words) for text in cols["text"]]
+        return {"id": cols["id"], "n_shingles": list(map(len, sets)), "sig": [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]}
+
+    return map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, n_shingles long, sig binary")
+
+
+def prefix_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS) -> DataFrame:
+    """(id, sig, prefix array<long>): digest and hash-order prefix of each set that is not empty."""
 
     def run(cols):
-        out = {"id": cols["id"], "n_shingles": [], "sig": [], "prefix": []}
-        for text in cols["text"]:
-            s = shingles(text, words)
-            out["n_shingles"].append(len(s))
-            out["sig"].append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
-            out["prefix"].append(s[: prefix_length(len(s))].view(np.int64))
-        return out
+        found = [(i, s) for i, text in zip(cols["id"], cols["text"], strict=True) if len(s := shingles(text, words))]
+        return {"id": [i for i, _ in found], "sig": [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for _, s in found], "prefix": [s[: prefix_length(len(s))].view(np.int64) for _, s in found]}
 
-    return map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, n_shingles long, sig binary, prefix array<long>")
+    return map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, sig binary, prefix array<long>")
 
 
-def rare_postings(classes: DataFrame) -> DataFrame:
+def rare_postings(classes: DataFrame, prefixes: DataFrame) -> DataFrame:
     """(token, doc, n) of the rarest prefix tokens of each class, without tokens that only one class has.
 
-    ``classes`` has (doc, n, prefix).
+    ``classes`` has (doc, n), ``prefixes`` (doc, prefix). Postings travel as bare (token, doc) pairs.
     """
-    postings = classes.select("doc", "n", F.explode("prefix").alias("token"))
+    postings = prefixes.select("doc", F.explode("prefix").alias("token"))
     common = postings.groupBy("token").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
     shared = postings.join(common, "token")
     least = (F.floor(F.lit(SLACK) * F.floor((F.lit(PERCENT) * F.col("n") + 99) / 100) / 100) + 1).cast("int")
     # A class that surely shares k tokens of its prefix meets each partner before its last k - 1 tokens.
-    held = shared.groupBy("doc", "n").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("held")).where(F.size("held") >= least)
+    held = shared.groupBy("doc").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("held")).join(classes, "doc").where(F.size("held") >= least)
     return held.select("doc", "n", F.explode(F.slice("held", F.lit(1), F.size("held") - least + 1)).alias("t")).select(F.col("t.token").alias("token"), "doc", "n")
 
 
@@ -217,9 +231,9 @@ def _whole_sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str)
     return map_batches(rows, lambda c: {"doc": c["id"], "toks": [shingles(t).tobytes() for t in c["text"]]}, "doc long, toks binary")
 
 
-def class_links(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str) -> DataFrame:
+def class_links(docs: DataFrame, classes: DataFrame, prefixes: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(a, b): links between classes, enough to connect all that links connect."""
-    rare = stored(rare_postings(classes), "postings")
+    rare = stored(rare_postings(classes, prefixes), "postings")
     pivots = rare.groupBy("token").agg(F.min("doc").alias("pivot"), F.count(F.lit(1)).alias("df")).where("df > 1").select("token", "pivot")
     votes = rare.join(pivots, "token").groupBy("doc", "n", "pivot").agg(F.count(F.lit(1)).alias("votes"))
     best = F.max(F.when(F.col("pivot") != F.col("doc"), F.struct("votes", (-F.col("pivot")).alias("pivot"))))
@@ -255,14 +269,18 @@ def class_links(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str)
         F.array(F.struct(F.col("block").alias("block"), F.lit(0).alias("side")), F.struct(F.col("block2").alias("block"), F.lit(1).alias("side")))
     )
     tasks = blocks.select(F.xxhash64("block", "block2").alias("pair"), F.explode(sides).alias("s")).select("pair", "s.block", "s.side")
-    filled = dealt.select("doc", "label", "block").join(sets, "doc")
+    # A block travels as one row with all its sets, so the rows are the blocks that meet, not their members.
+    packed = stored(dealt.select("block", "doc", "label").join(sets, "doc").groupBy("block").applyInArrow(pack_block, "block long, docs binary, labels binary, sizes binary, toks binary"), "packed")
 
     def verify(table: pa.Table) -> pa.Table:
-        c = {name: table.column(name) for name in table.column_names}
-        found = block_links(c["doc"].to_numpy(), c["label"].to_numpy(), c["side"].to_numpy(), [_tokens(x) for x in c["toks"].to_pylist()])
+        rows = sorted(table.to_pylist(), key=lambda r: r["side"])
+        docs_, labels_, sizes = (np.concatenate([np.frombuffer(r[c], "<i8") for r in rows]) for c in ("docs", "labels", "sizes"))
+        side = np.repeat([r["side"] for r in rows], [len(r["docs"]) // 8 for r in rows])
+        every = np.concatenate([_tokens(r["toks"]) for r in rows])
+        found = block_links(docs_, labels_, side, np.split(every, np.cumsum(sizes)[:-1]))
         return pa.table({"a": pa.array([f[0] for f in found], pa.int64()), "b": pa.array([f[1] for f in found], pa.int64())})
 
-    rest = tasks.join(filled, "block").select("pair", "side", "doc", "label", "toks").groupBy("pair").applyInArrow(verify, "a long, b long")
+    rest = tasks.join(packed, "block").groupBy("pair").applyInArrow(verify, "a long, b long")
     return stars.unionByName(rest)
 
 
@@ -272,8 +290,12 @@ def join_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     table = stored(shingle_table(docs), "shingles")
     some = table.where("sig is not null")
     firsts = some.groupBy("sig").agg(F.min("id").alias("rep"))
-    classes = some.join(firsts.select(F.col("rep").alias("id"), F.col("sig").alias("own")), "id").where("sig = own").select(F.col("id").alias("doc"), F.col("n_shingles").alias("n"), "prefix")
-    links = class_links(docs, classes, "doc_id", "text")
+    firsts = stored(firsts, "classes")
+    own = firsts.select(F.col("rep").alias("id"), F.col("sig").alias("own"))
+    classes = some.join(own, "id").where("sig = own").select(F.col("id").alias("doc"), F.col("n_shingles").alias("n")).distinct()
+    # Hashing the texts again costs less than keeping all prefixes on disk until the classes are known.
+    prefixes = prefix_table(docs).join(own, "id").where("sig = own").select(F.col("id").alias("doc"), "prefix")
+    links = class_links(docs, classes, prefixes, "doc_id", "text")
     found = components(links)
     member = table.select("id", "n_shingles", "sig").join(firsts, "sig", "left")
     named = member.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left")
