@@ -9,12 +9,14 @@ from pyspark.sql import functions as F
 
 from fuzzyplace.functions import minwise, text
 from fuzzyplace.functions.minwise import HashFamily
-from fuzzyplace.operators import network, planar
+from fuzzyplace.operators import network, planar, selectivity
 from fuzzyplace.operators.filter_index import build_filter_index
 from fuzzyplace.operators.tree import build_tree
+from fuzzyplace.plans import measures
 from fuzzyplace.sources import fixtures
 from fuzzyplace.sources.fixtures import DUCK, SPARK, build
 from fuzzyplace.sources.storage import stored
+from fuzzyplace.streaming import standing
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -282,12 +284,6 @@ def box_multistring(spark, sf):
     return planar.box_gramset(build_tree(points, FANOUT, gram_sets=True), batch).answer.select("qid", "pid").distinct()
 
 
-def _cube(dims: int, theta: float = 0.03) -> str:
-    """Cubes around the first 100 parts' places, their own strings as patterns (1-based lists)."""
-    half = repr(10_000 * theta ** (1 / dims) / 2)
-    return ", ".join(f"coords[{{i{j}}}] - {half} AS c{j}_lo, coords[{{i{j}}}] + {half} AS c{j}_hi" for j in range(1, dims + 1))
-
-
 for _dims in (3, 4, 5, 6):
 
     def _uniform(spark, sf, dims=_dims):
@@ -479,10 +475,6 @@ def landmark_distances(spark, sf):
 
 # ---------------------------------------------------------------- answer sizes
 
-from fuzzyplace.operators import selectivity  # noqa: E402
-from fuzzyplace.plans import measures  # noqa: E402
-from fuzzyplace.streaming import standing  # noqa: E402
-
 GRID = 16
 ELL = HashFamily(20)
 _GRID_SQL = "SELECT *, (least(greatest(floor(x * 4 / 10000), 0), 3) * 4 + least(greatest(floor(y * 4 / 10000), 0), 3))::BIGINT AS bucket FROM ({0})"
@@ -542,8 +534,7 @@ def bucket_estimate(spark, sf):
 @query(f"""SELECT bucket, round(count(DISTINCT txt) * count(*) * (max(x) - min(x) + max(y) - min(y)), 2)::DOUBLE AS quality FROM ({_GRID_SQL.format(_TOWNS_SQL)}) GROUP BY bucket""")
 def bucket_quality(spark, sf):
     """The quality of grid buckets with every distinct string its own neighbourhood."""
-    points, _ = _points(spark, sf), None
-    held = selectivity.bucket_grid(points, GRID).groupBy("bucket").agg(F.countDistinct("txt").alias("eta"), F.count(F.lit(1)).alias("n"), *[(F.max(a) - F.min(a)).alias(f"s_{a}") for a in ("x", "y")])
+    held = selectivity.bucket_grid(_points(spark, sf), GRID).groupBy("bucket").agg(F.countDistinct("txt").alias("eta"), F.count(F.lit(1)).alias("n"), *[(F.max(a) - F.min(a)).alias(f"s_{a}") for a in ("x", "y")])
     return held.select("bucket", F.round(selectivity.bucket_quality(F.col("eta"), F.col("n"), F.col("s_x"), F.col("s_y")), 2).alias("quality"))
 
 

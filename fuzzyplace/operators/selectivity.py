@@ -67,10 +67,10 @@ def lm_estimate(sketch: DataFrame, queries: DataFrame, sizes: DataFrame, q: int
     """
     met = sketch.join(small(_query_grams(queries, q).where("need > 0")), "gram")
     slots = met.select("qid", "bucket", "need", "list_len", "gram", F.posexplode("sig").alias("slot", "v"))
-    least = slots.groupBy("qid", "bucket", "need", "slot").agg(F.min(F.struct("v")).alias("low"), F.collect_list("v").alias("vs"), F.max(F.struct("list_len", F.negative("v").alias("nv"))).alias("longest"))
-    holders = F.size(F.filter("vs", lambda v: v == F.col("low.v")))
+    least = slots.groupBy("qid", "bucket", "need", "slot").agg(F.min("v").alias("low"), F.collect_list("v").alias("vs"))
+    holders = F.size(F.filter("vs", lambda v: v == F.col("low")))
     longest = met.groupBy("qid", "bucket").agg(F.max(F.struct(F.col("list_len"), F.col("gram"), F.col("sig"))).alias("top"))
-    flags = least.select("qid", "bucket", "slot", F.col("low.v").alias("v"), (holders >= F.col("need")).cast("int").alias("ok")).join(longest, ["qid", "bucket"])
+    flags = least.select("qid", "bucket", "slot", F.col("low").alias("v"), (holders >= F.col("need")).cast("int").alias("ok")).join(longest, ["qid", "bucket"])
     flags = flags.withColumn("own", (F.element_at("top.sig", F.col("slot") + 1) == F.col("v")).cast("int"))
     rho = flags.groupBy("qid", "bucket").agg(F.avg("ok").alias("share"), F.avg("own").alias("won"), F.max("top.list_len").alias("len"))
     rho = rho.select("qid", "bucket", F.coalesce(F.try_divide(F.col("share") * F.col("len"), F.col("won")), F.lit(0.0)).alias("rho"))
@@ -234,21 +234,20 @@ def bucket_nodes(tree: Tree, k: int, tau_prime: int = 2, extent: str = "side_sum
 
     The level's node summaries are at most k times the fan-out, with a check; they meet in one task.
     """
-    spark = tree.nodes.sparkSession
     level = pick_level(tree, k)
+    if (rows := tree.level(level).count()) > MOST_NODES:
+        raise ValueError(f"{rows} nodes on the chosen level; at most {MOST_NODES} are grouped in one task: take a smaller k")
     node = F.floor(F.col("leaf_id") / tree.fanout**level).alias("node")
     placed = strings_of(tree.points).withColumn("node", node)
     eta = count_neighbourhoods(placed, "node", tau_prime)
     summary = tree.level(level).join(eta, F.col("node") == F.col("node_id")).select("node", "n", "eta", "centers", "x_lo", "x_hi", "y_lo", "y_hi")
-    if (rows := tree.level(level).count()) > MOST_NODES:
-        raise ValueError(f"{rows} nodes on the chosen level; at most {MOST_NODES} are grouped in one task: take a smaller k")
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("node").reset_index(drop=True)
         return pd.DataFrame({"node": frame["node"], "bucket": group_nodes(frame, k, tau_prime, extent)})
 
     mapping = stored(summary.groupBy(F.lit(0).alias("_one")).applyInPandas(lambda f: run(f.drop(columns="_one", errors="ignore")), "node long, bucket long"), "buckets")
-    return placed.join(F.broadcast(mapping), "node").drop("node").select(*[c for c in placed.columns if c != "node"], "bucket") if spark else placed
+    return placed.join(F.broadcast(mapping), "node").select(*[c for c in placed.columns if c != "node"], "bucket")
 
 
 def bucket_points_greedy(points: DataFrame, k: int, seed: int = 7, tau_prime: int = 2) -> DataFrame:

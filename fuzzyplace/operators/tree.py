@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from fuzzyplace.functions import minwise, text
 from fuzzyplace.operators.packing import PACKINGS
-from fuzzyplace.sources.storage import stored
+from fuzzyplace.sources.storage import small, stored
 
 PAGE, FILL = 4096, 0.7
 DEFAULT = minwise.HashFamily()
@@ -53,7 +53,7 @@ def build_tree(points: DataFrame, fanout: int = 71, axes: tuple[str, ...] = ("x"
     """
     axes = list(axes)
     whole = points.where(" and ".join(f"{a} is not null" for a in axes))
-    packed, total = PACKINGS[packing](whole, axes, fanout)
+    packed, _ = PACKINGS[packing](whole, axes, fanout)
     packed = stored(packed, "points")
     boxes = [f(F.col(c)).alias(f"{a}_{side}") for a in axes for f, side, c in ((F.min, "lo", a), (F.max, "hi", a))]
     level = packed.groupBy("leaf_id").agg(*boxes, F.count(F.lit(1)).alias("n")).withColumnRenamed("leaf_id", "node_id")
@@ -69,7 +69,7 @@ def build_tree(points: DataFrame, fanout: int = 71, axes: tuple[str, ...] = ("x"
             carried.append("grams")
     up = [F.min(f"{a}_lo").alias(f"{a}_lo") for a in axes] + [F.max(f"{a}_hi").alias(f"{a}_hi") for a in axes] + [F.sum("n").alias("n")]
     columns = ["level", "node_id", "parent_id", *(f"{a}_{s}" for a in axes for s in ("lo", "hi")), "n", *carried]
-    levels, height, width = [], 0, max(1, -(-total // fanout))
+    levels, height = [], 0
     level = stored(level, "nodes")
     while True:
         levels.append(level.withColumns({"level": F.lit(height), "parent_id": F.floor(F.col("node_id") / fanout)}).select(columns))
@@ -101,8 +101,6 @@ def apply_updates(tree: Tree, inserts: DataFrame, deletes: DataFrame) -> Tree:
     leaves = tree.level(0)
     for a in tree.axes:
         box = box + F.greatest(F.lit(0.0), F.col(f"{a}_lo") - F.col(a)) + F.greatest(F.lit(0.0), F.col(a) - F.col(f"{a}_hi"))
-    from fuzzyplace.sources.storage import small
-
     slim = small(leaves.select("node_id", *(f"{a}_{s}" for a in tree.axes for s in ("lo", "hi"))))
     placed = inserts.join(slim).groupBy(*inserts.columns).agg(F.min_by("node_id", F.struct(box, "node_id")).alias("leaf_id"))
     points = stored(tree.points.join(deletes.select("pid"), "pid", "left_anti").unionByName(placed.select(tree.points.columns)), "points")
