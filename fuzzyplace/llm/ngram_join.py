@@ -12,8 +12,8 @@ from the start. Two classes are candidates only if they pass the prefix filter u
 
 Verification is by exact intersection of whole sets. Every class first meets the class that it shares
 most rare tokens with (its home). Where that links them, tokens all of whose classes hang on one
-home need no further look. All other candidate pairs are verified in blocks: the classes of a home and a
-size band are dealt to blocks of bounded weight, two blocks meet if they share a token and their
+home need no further look. All other candidate pairs are verified in blocks: the classes of a family (homes
+of homes) and a size band are dealt to blocks of bounded weight, two blocks meet if they share a token and their
 bands can link, and a pair of blocks is counted by matrix products. A hot group of near copies is thus
 never one task, nor a row per pair, and no partner is left out.
 
@@ -42,6 +42,8 @@ PERCENT = 80
 SLACK = 10
 #: Tokens, with so many added for each set, that a block of sets may hold.
 BLOCK_WEIGHT, SET_WEIGHT = 128_000, 250
+#: Doublings of the way from a class to the home under which it is dealt to blocks.
+HOME_JUMPS = 3
 #: Ids that may be broadcast (8 bytes each).
 BROADCAST_IDS = 1_000_000
 #: Bytes of text hashed in one vector step.
@@ -251,7 +253,12 @@ def class_links(docs: DataFrame, classes: DataFrame, prefixes: DataFrame, id_col
 
     first = homes.join(stars.select(F.col("a").alias("doc"), F.col("b").alias("label")), "doc", "left").select("doc", "n", "home", F.coalesce("label", "doc").alias("label"))
     jump = stars.select(F.col("a").alias("label"), F.col("b").alias("further"))
-    labels = stored(first.join(jump, "label", "left").select("doc", "n", "home", F.coalesce("further", "label").alias("label")), "labels")
+    first = first.join(jump, "label", "left").select("doc", "n", "home", F.coalesce("further", "label").alias("label"))
+    # A home is a smaller id than its classes; the homes of homes bring one family under one name.
+    for _ in range(HOME_JUMPS):
+        above = first.select(F.col("doc").alias("home"), F.col("home").alias("root")).distinct()
+        first = stored(first.join(above, "home").select("doc", "n", "label", F.col("root").alias("home")), "families")
+    labels = first
 
     named = rare.join(labels.select("doc", "label"), "doc")
     open_tokens = named.groupBy("token").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("token")
