@@ -310,6 +310,14 @@ def join_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents that stay if one of each component does (that with its least id); columns unchanged."""
-    found = join_components(docs, id_col, text_col).where(F.col(id_col) == F.col("component_id")).select(id_col).distinct()
-    return docs.join(found, id_col, "left_semi").select(docs.columns)
+    """The documents that stay if one of each component does (that with its least id); columns unchanged.
+
+    The ids that go are the smaller side: below the checked count they are broadcast, so the texts are
+    not shuffled; beyond it the join is by shuffle. Rows without an id stay, since no id can name them.
+    """
+    named = join_components(docs, id_col, text_col)
+    first = F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True))
+    gone = stored(named.groupBy(id_col).agg(F.max(first).alias("stays")).where("not stays").select(id_col), "gone")
+    if gone.count() <= BROADCAST_IDS:
+        gone = F.broadcast(gone)
+    return docs.join(gone, id_col, "left_anti").select(docs.columns)

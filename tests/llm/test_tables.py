@@ -126,6 +126,20 @@ def test_join_equals_brute_force(spark, monkeypatch):
     assert ngram_join.join_components(frame.limit(0)).count() == 0
 
 
+def test_kept_rows(spark, monkeypatch):
+    copy = "one two three four five six seven eight"
+    rows = [(1, copy, "a"), (2, copy, "b"), (2, copy, "b"), (3, copy, "c"), (3, "nine words that stand in no other text here", "d"), (None, "a row without any id stays", "e"), (4, None, "f"), (5, "", "g")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, component_id string")
+    # An id with one row that stays keeps its other rows.
+    want = {(1, "a"), (3, "c"), (3, "d"), (None, "e"), (4, "f"), (5, "g")}
+    for bound in (ngram_join.BROADCAST_IDS, -1):
+        monkeypatch.setattr(ngram_join, "BROADCAST_IDS", bound)
+        got = ngram_join.keep_one(docs)
+        assert got.columns == docs.columns
+        assert {(r["doc_id"], r["component_id"]) for r in got.collect()} == want and got.count() == len(want)
+    assert ngram_join.keep_one(docs.limit(0)).count() == 0
+
+
 def test_prefixes_share_what_they_must():
     rng = random.Random(2)
     for _ in range(400):
