@@ -17,6 +17,9 @@ of homes) and a size band are dealt to blocks of bounded weight, two blocks meet
 bands can link, and a pair of blocks is counted by matrix products. A hot group of near copies is thus
 never one task, nor a row per pair, and no partner is left out.
 
+Components need only links that connect, so ``join_components`` skips pairs that are connected already.
+``link_counts`` and ``all_links`` skip none: they count every hit of the block products.
+
 Cases: null texts and texts without words have an empty set and link with nothing; fewer than five
 words are one shingle of the whole sequence; ties, repeated rows and very long texts are ordinary; rows
 that repeat an id with other texts are nodes of one id and so share its component.
@@ -136,8 +139,8 @@ def _tokens(raw: bytes) -> np.ndarray:
     return np.frombuffer(raw, "<u8")
 
 
-def block_links(docs: np.ndarray, labels: np.ndarray, sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> list[tuple[int, int]]:
-    """Links that join sets of different labels across two blocks, or inside the only one: a spanning forest."""
+def block_hits(sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(left, right, hit): the sets of two blocks, or twice those of the only one, and which of them link."""
     sizes = np.array([len(s) for s in sets])
     left, right = np.flatnonzero(sides == 0), np.flatnonzero(sides == 1)
     if not len(right):
@@ -163,7 +166,31 @@ def block_links(docs: np.ndarray, labels: np.ndarray, sides: np.ndarray, sets: l
             sides_.append(m)
         shared += sides_[0] @ sides_[1].T
     united = sizes[left][:, None] + sizes[right][None, :] - shared
-    hit = (100 * shared >= percent * united) & (labels[left][:, None] != labels[right][None, :])
+    return left, right, 100 * shared >= percent * united
+
+
+def block_counts(docs: np.ndarray, weights: np.ndarray, sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> list[tuple[int, int]]:
+    """(doc, links): for each set that links, the weight of all that it links to across two blocks, or inside the only one."""
+    left, right, hit = block_hits(sides, sets, percent)
+    if left is right:
+        np.fill_diagonal(hit, False)
+    found = [(docs[left], hit @ weights[right])] + ([] if left is right else [(docs[right], weights[left] @ hit)])
+    return [(int(d), int(n)) for ids, sums in found for d, n in zip(ids, sums, strict=True) if n]
+
+
+def block_pairs(docs: np.ndarray, weights: np.ndarray, sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> list[tuple[int, int]]:
+    """(a, b), a < b: every pair that links across two blocks, or inside the only one."""
+    left, right, hit = block_hits(sides, sets, percent)
+    if left is right:
+        hit = np.triu(hit, 1)
+    pairs = ((int(docs[left[i]]), int(docs[right[j]])) for i, j in zip(*np.nonzero(hit), strict=True))
+    return [(min(p), max(p)) for p in pairs]
+
+
+def block_links(docs: np.ndarray, labels: np.ndarray, sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> list[tuple[int, int]]:
+    """Links that join sets of different labels across two blocks, or inside the only one: a spanning forest."""
+    left, right, hit = block_hits(sides, sets, percent)
+    hit &= labels[left][:, None] != labels[right][None, :]
     parent: dict[int, int] = {}
 
     def root(x: int) -> int:
@@ -233,36 +260,31 @@ def _whole_sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str)
     return map_batches(rows, lambda c: {"doc": c["id"], "toks": [shingles(t).tobytes() for t in c["text"]]}, "doc long, toks binary")
 
 
-def class_links(docs: DataFrame, classes: DataFrame, prefixes: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(a, b): links between classes, enough to connect all that links connect."""
-    rare = stored(rare_postings(classes, prefixes), "postings")
+def _homes(rare: DataFrame) -> DataFrame:
+    """(doc, n, home): of each class, the one that it shares most rare tokens with, or itself."""
     pivots = rare.groupBy("token").agg(F.min("doc").alias("pivot"), F.count(F.lit(1)).alias("df")).where("df > 1").select("token", "pivot")
     votes = rare.join(pivots, "token").groupBy("doc", "n", "pivot").agg(F.count(F.lit(1)).alias("votes"))
     best = F.max(F.when(F.col("pivot") != F.col("doc"), F.struct("votes", (-F.col("pivot")).alias("pivot"))))
     homes = votes.groupBy("doc", "n").agg(best.alias("best"))
-    homes = stored(homes.select("doc", "n", F.coalesce(-F.col("best.pivot"), F.col("doc")).alias("home")), "homes")
-    sets = stored(_whole_sets(docs, homes, id_col, text_col), "sets")
+    return stored(homes.select("doc", "n", F.coalesce(-F.col("best.pivot"), F.col("doc")).alias("home")), "homes")
 
-    def check(cols):
-        ok = [(a, b) for a, b, x, y in zip(*(cols[c] for c in ("a", "b", "x", "y")), strict=True) if linked(_tokens(x), _tokens(y))]
-        return {"a": [p[0] for p in ok], "b": [p[1] for p in ok]}
 
-    pairs = homes.where("doc <> home").select(F.col("doc").alias("a"), F.col("home").alias("b"))
-    met = pairs.join(sets.select(F.col("doc").alias("a"), F.col("toks").alias("x")), "a").join(sets.select(F.col("doc").alias("b"), F.col("toks").alias("y")), "b")
-    stars = stored(map_batches(met.select("a", "b", "x", "y"), check, "a long, b long").distinct(), "links")
+def _families(first: DataFrame) -> DataFrame:
+    """(doc, n, label, home) with the homes of homes as home.
 
-    first = homes.join(stars.select(F.col("a").alias("doc"), F.col("b").alias("label")), "doc", "left").select("doc", "n", "home", F.coalesce("label", "doc").alias("label"))
-    jump = stars.select(F.col("a").alias("label"), F.col("b").alias("further"))
-    first = first.join(jump, "label", "left").select("doc", "n", "home", F.coalesce("further", "label").alias("label"))
-    # A home is a smaller id than its classes; the homes of homes bring one family under one name.
+    A home is a smaller id than its classes; the homes of homes bring one family under one name.
+    """
     for _ in range(HOME_JUMPS):
         above = first.select(F.col("doc").alias("home"), F.col("home").alias("root")).distinct()
         first = stored(first.join(above, "home").select("doc", "n", "label", F.col("root").alias("home")), "families")
-    labels = first
+    return first
 
-    named = rare.join(labels.select("doc", "label"), "doc")
-    open_tokens = named.groupBy("token").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("token")
-    active = stored(named.join(open_tokens, "token").select("token", "doc"), "active")
+
+def _in_blocks(labels: DataFrame, active: DataFrame, sets: DataFrame, count, schema: str) -> DataFrame:
+    """What ``count`` (docs, labels, sides, sets) finds in every pair of blocks that can hold a link.
+
+    ``labels`` has (doc, n, label, home), ``active`` the (token, doc) on which classes meet.
+    """
     # Sets of sizes a factor of 1 / 0.8 apart at most link, so only neighbouring bands meet.
     band = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(100 / PERCENT)) + F.lit(1e-9)).cast("int")
     dealt = labels.join(active.select("doc").distinct(), "doc").select("doc", "n", "label", "home", band.alias("band"))
@@ -278,33 +300,106 @@ def class_links(docs: DataFrame, classes: DataFrame, prefixes: DataFrame, id_col
     tasks = blocks.select(F.xxhash64("block", "block2").alias("pair"), F.explode(sides).alias("s")).select("pair", "s.block", "s.side")
     # A block travels as one row with all its sets, so the rows are the blocks that meet, not their members.
     packed = stored(dealt.select("block", "doc", "label").join(sets, "doc").groupBy("block").applyInArrow(pack_block, "block long, docs binary, labels binary, sizes binary, toks binary"), "packed")
+    names = [c.split()[0] for c in schema.split(", ")]
 
     def verify(table: pa.Table) -> pa.Table:
         rows = sorted(table.to_pylist(), key=lambda r: r["side"])
         docs_, labels_, sizes = (np.concatenate([np.frombuffer(r[c], "<i8") for r in rows]) for c in ("docs", "labels", "sizes"))
         side = np.repeat([r["side"] for r in rows], [len(r["docs"]) // 8 for r in rows])
         every = np.concatenate([_tokens(r["toks"]) for r in rows])
-        found = block_links(docs_, labels_, side, np.split(every, np.cumsum(sizes)[:-1]))
-        return pa.table({"a": pa.array([f[0] for f in found], pa.int64()), "b": pa.array([f[1] for f in found], pa.int64())})
+        found = count(docs_, labels_, side, np.split(every, np.cumsum(sizes)[:-1]))
+        return pa.table({c: pa.array([f[i] for f in found], pa.int64()) for i, c in enumerate(names)})
+
+    return tasks.join(packed, "block").groupBy("pair").applyInArrow(verify, schema)
+
+
+def class_links(docs: DataFrame, classes: DataFrame, prefixes: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(a, b): links between classes, enough to connect all that links connect."""
+    rare = stored(rare_postings(classes, prefixes), "postings")
+    homes = _homes(rare)
+    sets = stored(_whole_sets(docs, homes, id_col, text_col), "sets")
+
+    def check(cols):
+        ok = [(a, b) for a, b, x, y in zip(*(cols[c] for c in ("a", "b", "x", "y")), strict=True) if linked(_tokens(x), _tokens(y))]
+        return {"a": [p[0] for p in ok], "b": [p[1] for p in ok]}
+
+    pairs = homes.where("doc <> home").select(F.col("doc").alias("a"), F.col("home").alias("b"))
+    met = pairs.join(sets.select(F.col("doc").alias("a"), F.col("toks").alias("x")), "a").join(sets.select(F.col("doc").alias("b"), F.col("toks").alias("y")), "b")
+    stars = stored(map_batches(met.select("a", "b", "x", "y"), check, "a long, b long").distinct(), "links")
 
-    rest = tasks.join(packed, "block").groupBy("pair").applyInArrow(verify, "a long, b long")
+    first = homes.join(stars.select(F.col("a").alias("doc"), F.col("b").alias("label")), "doc", "left").select("doc", "n", "home", F.coalesce("label", "doc").alias("label"))
+    jump = stars.select(F.col("a").alias("label"), F.col("b").alias("further"))
+    first = first.join(jump, "label", "left").select("doc", "n", "home", F.coalesce("further", "label").alias("label"))
+    labels = _families(first)
+
+    named = rare.join(labels.select("doc", "label"), "doc")
+    open_tokens = named.groupBy("token").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("token")
+    active = stored(named.join(open_tokens, "token").select("token", "doc"), "active")
+    rest = _in_blocks(labels, active, sets, block_links, "a long, b long")
     return stars.unionByName(rest)
 
 
-def join_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_shingles, component_id) of every document."""
+def _classes(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, ...]:
+    """The documents as (doc_id, text), their shingle table, (sig, rep, size) of each class, (doc, n) and (doc, prefix) of its first document."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     table = stored(shingle_table(docs), "shingles")
     some = table.where("sig is not null")
-    firsts = some.groupBy("sig").agg(F.min("id").alias("rep"))
+    firsts = some.groupBy("sig").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("size"))
     firsts = stored(firsts, "classes")
     own = firsts.select(F.col("rep").alias("id"), F.col("sig").alias("own"))
     classes = some.join(own, "id").where("sig = own").select(F.col("id").alias("doc"), F.col("n_shingles").alias("n")).distinct()
     # Hashing the texts again costs less than keeping all prefixes on disk until the classes are known.
     prefixes = prefix_table(docs).join(own, "id").where("sig = own").select(F.col("id").alias("doc"), "prefix")
+    return docs, table, firsts, classes, prefixes
+
+
+def _all_links(docs: DataFrame, firsts: DataFrame, classes: DataFrame, prefixes: DataFrame, count, schema: str) -> DataFrame:
+    """What ``count`` finds among all pairs of classes that meet: no class is left out for being connected already."""
+    rare = stored(rare_postings(classes, prefixes), "postings")
+    homes = _homes(rare)
+    sets = stored(_whole_sets(docs, homes, "doc_id", "text"), "sets")
+    sizes = firsts.select(F.col("rep").alias("doc"), F.col("size").alias("label"))
+    labels = _families(homes.join(sizes, "doc").select("doc", "n", "label", "home"))
+    meeting = rare.groupBy("token").agg(F.count(F.lit(1)).alias("df")).where("df > 1").select("token")
+    return _in_blocks(labels, stored(rare.join(meeting, "token").select("token", "doc"), "active"), sets, count, schema)
+
+
+def _named_once(table: DataFrame) -> None:
+    if not table.groupBy("id").agg(F.count(F.lit(1)).alias("c")).where("c > 1 or id is null").isEmpty():
+        raise ValueError("links are between ids: each document needs an id of its own")
+
+
+def link_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, n_shingles, n_links) of every document: how many others it links with, equal sets and all near copies counted.
+
+    Blocks give sums for each class, so a hot group of k members costs its comparisons but no row per pair.
+    """
+    docs, table, firsts, classes, prefixes = _classes(docs, id_col, text_col)
+    _named_once(table)
+    found = _all_links(docs, firsts, classes, prefixes, block_counts, "doc long, links long")
+    sums = found.groupBy(F.col("doc").alias("rep")).agg(F.sum("links").alias("links"))
+    member = table.select("id", "n_shingles", "sig").join(firsts, "sig", "left").join(sums, "rep", "left")
+    links = F.coalesce(F.col("size") - 1, F.lit(0)) + F.coalesce("links", F.lit(0))
+    return member.select(F.col("id").alias(id_col), "n_shingles", links.alias("n_links"))
+
+
+def all_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
+    """Every link, as pairs (a, b), a < b, of classes, and the members (id, class) of the classes.
+
+    Two documents link if they are of one class or of two classes that make a pair.
+    """
+    docs, table, firsts, classes, prefixes = _classes(docs, id_col, text_col)
+    _named_once(table)
+    pairs = _all_links(docs, firsts, classes, prefixes, block_pairs, "a long, b long")
+    return pairs, table.join(firsts, "sig").select(F.col("id").alias(id_col), F.col("rep").alias("class"))
+
+
+def join_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, n_shingles, component_id) of every document; links are looked for only as far as they connect."""
+    docs, table, firsts, classes, prefixes = _classes(docs, id_col, text_col)
     links = class_links(docs, classes, prefixes, "doc_id", "text")
     found = components(links)
-    member = table.select("id", "n_shingles", "sig").join(firsts, "sig", "left")
+    member = table.select("id", "n_shingles", "sig").join(firsts.select("sig", "rep"), "sig", "left")
     named = member.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left")
     return named.select(F.col("id").alias(id_col), "n_shingles", F.coalesce("component", "rep", "id").alias("component_id"))
 

@@ -46,6 +46,11 @@ def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.join_components(load(spark, sf_dir, "documents"))
 
 
+def op7_ngram_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many other documents each one links with by the same similarity: every link is counted."""
+    return ngram_join.link_counts(load(spark, sf_dir, "documents"))
+
+
 def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Personal data in every whole text."""
     return pii.digest(load(spark, sf_dir, "documents"))
@@ -70,6 +75,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_secrets": op5_secrets,
     "op6_media": op6_media,
     "op7_ngram_join": op7_ngram_join,
+    "op7_ngram_links": op7_ngram_links,
     "op8_pii": op8_pii,
     "op9_topk": op9_topk,
     "op10_html": op10_html,
