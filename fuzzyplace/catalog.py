@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from fuzzyplace.functions import minwise, text
 from fuzzyplace.functions.minwise import HashFamily
 from fuzzyplace.operators import network, planar, selectivity
-from fuzzyplace.operators.filter_index import build_filter_index
+from fuzzyplace.operators.filter_index import build_filter_index, filter_candidates
 from fuzzyplace.operators.tree import build_tree
 from fuzzyplace.plans import measures
 from fuzzyplace.sources import fixtures
@@ -133,6 +133,48 @@ def lemma_bound_check(spark, sf):
     return p.groupBy("tau").agg(F.count(F.when(near, 1)).alias("near"), F.count(F.when(near & (F.col("shared") < text.min_shared_grams(F.col("la"), F.col("lb"), F.col("tau"))), 1)).alias("violations"))
 
 
+def _near_names(spark, sf, tau: int) -> DataFrame:
+    """(a, b, edits) of all distinct part names, a < b, through the filter index."""
+    names = build(spark, sf, "select distinct p_name as txt from part where p_name is not null")
+    # Names are asked by row: a hash of the name would let two share one query.
+    asked = stored(names.select(F.monotonically_increasing_id().alias("qid"), F.col("txt").alias("pattern"), F.lit(tau).alias("tau")), "asked")
+    found = filter_candidates(build_filter_index(names), asked).where("pattern < txt")
+    return found.where(text.within_edits(F.col("txt"), F.col("pattern"), tau)).select(F.col("pattern").alias("a"), F.col("txt").alias("b"), text.edit_distance(F.col("txt"), F.col("pattern")).alias("edits"))
+
+
+def _all_name_pairs(spark, sf, most: int) -> DataFrame:
+    """All pairs of distinct part names whose lengths differ by ``most`` at most; no gram, prefix or id is asked."""
+    s = stored(build(spark, sf, "select distinct p_name as s from part where p_name is not null").select("s", text.qgrams(F.col("s")).alias("g"), F.length("s").alias("n")), "names")
+    a = s.select(F.col("s").alias("a"), F.col("g").alias("ga"), F.explode(F.sequence(F.col("n") - most, F.col("n") + most)).alias("n"))
+    return a.join(s.select("n", F.col("s").alias("b"), F.col("g").alias("gb")), "n").where("a < b")
+
+
+@query()
+def edit_pairs_all(spark, sf):
+    """All pairs of distinct part names within 3 edits, wherever their parts stand."""
+    return _near_names(spark, sf, 3)
+
+
+@query()
+def shared_gram_filter_all(spark, sf):
+    """All pairs of distinct part names that pass the length and gram filters for 2 edits."""
+    names = build(spark, sf, "select distinct p_name as txt from part where p_name is not null")
+    asked = stored(names.select(F.monotonically_increasing_id().alias("qid"), F.col("txt").alias("pattern"), F.lit(2).alias("tau")), "asked")
+    found = filter_candidates(build_filter_index(names), asked).where("pattern < txt")
+    kept = found.where(text.passes_gram_filter(text.qgrams(F.col("pattern")), text.qgrams(F.col("txt")), F.length("pattern"), F.length("txt"), 2))
+    return kept.select(F.col("pattern").alias("a"), F.col("txt").alias("b"), text.shared_grams(text.qgrams(F.col("pattern")), text.qgrams(F.col("txt"))).alias("shared"))
+
+
+@query()
+def lemma_bound_check_all(spark, sf):
+    """By threshold: all pairs of distinct part names within it, and those that break the gram bound (none)."""
+    p = _all_name_pairs(spark, sf, 3).select(text.shared_grams(F.col("ga"), F.col("gb")).alias("shared"), F.length("a").alias("la"), F.length("b").alias("lb"), F.levenshtein("a", "b").alias("edits"))
+    p = p.withColumn("tau", F.explode(F.array(*[F.lit(t) for t in range(4)])))
+    near = F.col("edits") <= F.col("tau")
+    found = p.groupBy("tau").agg(F.count(F.when(near, 1)).alias("near"), F.count(F.when(near & (F.col("shared") < text.min_shared_grams(F.col("la"), F.col("lb"), F.col("tau"))), 1)).alias("violations"))
+    return spark.createDataFrame([(t,) for t in range(4)], "tau int").join(found, "tau", "left").na.fill(0)
+
+
 SMALL = HashFamily(8)
 
 
