@@ -106,6 +106,7 @@ class Stream:
     crc_bad: int = 0
     skipped: int = 0
     tag_bytes: int = 0
+    ended: int = 0  # where the last frame ends
     vbr: dict | None = None
     starts: list[tuple[int, int, int, int]] = field(default_factory=list)  # runs: (offset, frame size, count, data offset in the frame)
 
@@ -150,13 +151,25 @@ def _table(data: bytes, at: int, h: Header) -> dict | None:
 
 
 def read_stream(data: bytes | None) -> Stream:
-    """Parse a whole byte string."""
-    s = Stream()
+    """Parse a whole byte string.
+
+    The last 128 bytes are a closing tag if they say so, unless the frames end exactly with the data:
+    then they are a frame's bytes, whatever they hold.
+    """
     if not data:
-        return s
-    end = len(data) - 128 if len(data) >= 128 and data[-128:-125] == b"TAG" else len(data)
+        return Stream()
+    s = _parse(data, len(data))
+    tag = len(data) - 128
+    if tag >= 0 and data[tag : tag + 3] == b"TAG" and s.ended < len(data):
+        s = _parse(data, tag)
+        s.tag_bytes += 128
+    return s
+
+
+def _parse(data: bytes, end: int) -> Stream:
+    """The tags and frames of the bytes before ``end``."""
+    s = Stream()
     at = s.tag_bytes = min(_tag_length(data), end)
-    s.tag_bytes += len(data) - end
     view = np.frombuffer(data, np.uint8)
     synced = False
     while at + 4 <= end:
@@ -169,7 +182,7 @@ def read_stream(data: bytes | None) -> Stream:
             continue
         synced = True
         if not s.frames and s.vbr is None and (table := _table(data, at, h)):
-            s.vbr, at = table, after
+            s.vbr, at, s.ended = table, after, after
             s.version, s.layer, s.channels, s.hz = h.version, h.layer, h.channels, h.hz
             continue
         count = (end - at) // h.size
@@ -191,7 +204,7 @@ def read_stream(data: bytes | None) -> Stream:
         s.frames += count
         s.samples += count * h.samples
         s.starts.append((at, h.size, count, 4 + 2 * h.protected + h.side))
-        at += count * h.size
+        at = s.ended = at + count * h.size
     s.skipped += end - at
     return s
 

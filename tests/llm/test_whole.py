@@ -1,6 +1,6 @@
 """Operators on the whole job: every link, every text, every part of a page."""
 
-from fuzzyplace.llm import ngram_join
+from fuzzyplace.llm import mpeg_audio, ngram_join
 from tests.llm.test_tables import brute_sets, near_copies
 
 
@@ -20,3 +20,15 @@ def test_every_link_is_counted(spark, monkeypatch):
     assert all(a < b for a, b in pairs)
     alike = lambda i, j: held[i] == held[j] or (min(held[i], held[j]), max(held[i], held[j])) in pairs
     assert {(i, j) for i in held for j in held if j < i and alike(i, j)} == want
+
+
+def test_texts_that_look_like_a_closing_tag():
+    for n in (1, 2, 5):
+        for text in (b"y" * 192 * (n - 1) + b"x" * 89 + b"TAG", b"TAG " * 48 * n, b"y" * 192 * (n - 1) + b"x" * 89 + b"TAG" + b"z" * 100):
+            data = mpeg_audio.store(payload := mpeg_audio.pad(text))
+            s = mpeg_audio.read_stream(data)
+            assert mpeg_audio.payload_of(data, s) == payload and s.frames == len(payload) // 192 and s.skipped == 0
+            tagged = mpeg_audio.read_stream(data + b"TAG" + bytes(125))
+            assert tagged.frames == s.frames and tagged.tag_bytes == 138 and tagged.skipped == 0
+    cut = mpeg_audio.read_stream(mpeg_audio.store(bytes(384))[:-100] + b"TAG" + bytes(125))
+    assert (cut.frames, cut.tag_bytes, cut.skipped) == (1, 138, 140)
