@@ -10,7 +10,8 @@ any given text. Seeds are fixed: every process trains the same model.
 
 Cases: a null or empty page gives an empty text; unclosed and misnested tags are closed the way
 browsers do for paragraphs, list items and cells; a page cut off inside a script or comment ends
-there; blocks are never cut or dropped by length.
+there; a head ends at the first text or tag that cannot stand in it; formulas, drawings' words and
+fallbacks are text like any other; blocks are never cut or dropped by length.
 """
 
 from __future__ import annotations
@@ -29,8 +30,13 @@ from pyspark.sql import DataFrame
 
 #: Tags by their part in a page.
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code del dfn em font i img ins kbd mark q s samp small span strike strong sub sup time tt u var wbr br".split())
+#: Formulas, drawings and what stands in for them run on with the text around them.
+INLINE |= frozenset("math mi mn mo ms mtext mrow mfrac msup msub msubsup msqrt mroot mover munder munderover mmultiscripts mprescripts mstyle mspace mpadded mphantom menclose semantics annotation".split())
+INLINE |= frozenset("svg g path circle rect line polyline polygon ellipse use defs symbol text tspan textpath desc object canvas iframe noscript".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style template noscript svg math iframe object canvas textarea title select".split())
+RAW = frozenset("script style template textarea title select".split())
+#: Tags that can stand in a head; any other start tag, or text, ends it.
+IN_HEAD = frozenset("base basefont bgsound html head link meta noframes noscript script style template title".split())
 CLOSES = {"p": {"p"}, "li": {"li", "p"}, "dt": {"dt", "dd", "p"}, "dd": {"dt", "dd", "p"}, "tr": {"tr", "td", "th", "p"}, "td": {"td", "th", "p"}, "th": {"td", "th", "p"}, "option": {"option"}}
 CLOSES |= {k: {"p"} for k in "address article aside blockquote div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main nav ol pre section table ul".split()}
 
@@ -73,8 +79,19 @@ def blocks_of(page: str | None) -> list[Block]:
             texts.clear()
         linked = 0
 
+    def body() -> None:
+        """The head is over, closed or not."""
+        nonlocal head
+        head = 0
+        for i, (tag, _) in enumerate(stack):
+            if tag == "head":
+                del stack[i:]
+                break
+
     def add(raw: str) -> None:
         nonlocal linked
+        if head and raw.strip():
+            body()
         if raw and not head:
             text = html.unescape(raw)
             texts.append(text)
@@ -100,6 +117,8 @@ def blocks_of(page: str | None) -> list[Block]:
                 if tag in INLINE and stack[i][0] not in INLINE:
                     break
             continue
+        if head and tag not in IN_HEAD:
+            body()
         if tag == "br":
             texts.append(" ")
             continue
@@ -114,12 +133,11 @@ def blocks_of(page: str | None) -> list[Block]:
                         break
         if tag in RAW and not m[3].endswith("/"):
             end = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
-            at = end.end() if end else len(page)
-            continue
+            if end or tag != "select":  # an open list swallows nothing: its options are blocks
+                at = end.end() if end else len(page)
+                continue
         if tag == "head":
             head = 1
-        elif tag == "body":
-            head = 0
         if tag not in VOID and not m[3].endswith("/"):
             stack.append((tag, _names(tag, m[3])))
             links += tag == "a"

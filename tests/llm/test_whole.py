@@ -1,6 +1,6 @@
 """Operators on the whole job: every link, every text, every part of a page."""
 
-from fuzzyplace.llm import mpeg_audio, ngram_join
+from fuzzyplace.llm import html_blocks, mpeg_audio, ngram_join
 from tests.llm.test_tables import brute_sets, near_copies
 
 
@@ -32,3 +32,15 @@ def test_texts_that_look_like_a_closing_tag():
             assert tagged.frames == s.frames and tagged.tag_bytes == 138 and tagged.skipped == 0
     cut = mpeg_audio.read_stream(mpeg_audio.store(bytes(384))[:-100] + b"TAG" + bytes(125))
     assert (cut.frames, cut.tag_bytes, cut.skipped) == (1, 138, 140)
+
+
+def test_no_text_is_lost_before_the_labeller():
+    texts = lambda p: [b.text for b in html_blocks.blocks_of(p)]
+    assert texts("<html><head><title>T</title><p>Article one.<p>Two.") == ["Article one.", "Two."]
+    assert texts("<head><meta charset=x><link href=y><style>z</style>Bare words<p>a") == ["Bare words", "a"]
+    assert texts("<head><script>x</script></head><body><p>a</body>") == ["a"]
+    assert all("head" not in b.path for b in html_blocks.blocks_of("<head><title>T</title><p>a<p>b"))
+    assert texts("<p>so <math><mi>E</mi><mo>=</mo><mi>m</mi></math> holds<p>b") == ["so E=m holds", "b"]
+    assert texts("<p>a <svg><path d='x'/><text>label</text></svg> b</p><noscript><p>c</p></noscript><object>d</object><canvas>e</canvas>") == ["a label b", "c", "de"]
+    for tag in ("noscript", "math", "svg", "iframe", "object", "canvas", "select"):
+        assert texts(f"<p>a</p><{tag}><p>b</p><p>c") == ["a", "b", "c"]
