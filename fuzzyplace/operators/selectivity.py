@@ -167,64 +167,71 @@ def pick_level(tree: Tree, k: int) -> int:
 def config_score(eta: float, n: float, sides: np.ndarray, rest_eta: float, rest_n: float, rest_sides: np.ndarray, left: int, extent: str = "side_sum") -> float:
     """Uncertainty of a bucket under construction and of the remaining nodes in ``left`` even buckets.
 
+    All but ``left`` may be arrays, a row for each choice.
     ``side_sum`` measures a box by the sum of its sides, ``perimeter`` by twice that in the plane.
     """
-    own = eta * n * sides.sum() * (2 if extent == "perimeter" else 1)
-    if rest_n == 0 or left == 0:
+    own = eta * n * sides.sum(axis=-1) * (2 if extent == "perimeter" else 1)
+    if left == 0:
         return own
-    d = len(sides)
-    return own + rest_eta / left * rest_n * (np.prod(rest_sides) / left) ** (1 / d) * d
+    d = sides.shape[-1]
+    return own + np.where(np.equal(rest_n, 0), 0.0, rest_eta / left * rest_n * (np.prod(rest_sides, axis=-1) / left) ** (1 / d) * d)
+
+
+def extremes_without(values: np.ndarray) -> np.ndarray:
+    """For each row the greatest of each column among all other rows (two rows at least)."""
+    top = values.argmax(axis=0)
+    columns = np.arange(values.shape[1])
+    out = np.broadcast_to(values[top, columns], values.shape).copy()
+    others = values.copy()
+    others[top, columns] = -np.inf
+    out[top, columns] = others.max(axis=0)
+    return out
 
 
 def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "side_sum") -> np.ndarray:
     """A bucket number for each node (columns n, eta, centers, x_lo, x_hi, y_lo, y_hi).
 
     Each round seeds a bucket with the leftmost remaining node and adds the node that lowers the
-    score most, until none does; the last bucket takes the rest. The neighbourhoods of candidates are
-    bounded by the parts' while choosing, and re-clustered once a node joins.
+    score most, all remaining nodes being scored in each step, until none does; the last bucket takes
+    the rest. The neighbourhoods of candidates are bounded by the parts' while choosing, and
+    re-clustered once a node joins.
     """
     low, high = nodes[["x_lo", "y_lo"]].to_numpy(float), nodes[["x_hi", "y_hi"]].to_numpy(float)
     n, eta = nodes["n"].to_numpy(float), nodes["eta"].to_numpy(float)
+    held = [set(c) for c in nodes["centers"]]
+    code = {c: i for i, c in enumerate(sorted(set().union(*held)))}
+    rows = np.repeat(np.arange(len(held)), [len(c) for c in held])
+    codes = np.array([code[c] for cs in held for c in cs], np.int64)
     bucket = np.full(len(nodes), -1)
     for b in range(k - 1):
+        left = k - 1 - b
         free = np.flatnonzero(bucket < 0)
-        if len(free) <= k - 1 - b:
+        if len(free) <= left:
             break
         seed = free[np.lexsort((free, low[free, 1], low[free, 0]))[0]]
-        members, centers = [seed], list(nodes["centers"].iloc[seed])
+        centers = list(nodes["centers"].iloc[seed])
         box_lo, box_hi, count = low[seed].copy(), high[seed].copy(), n[seed]
         bucket[seed] = b
-
-        def score(extra: int | None, count=0.0, box_lo=None, box_hi=None, centers=(), b=b) -> float:
-            rest = bucket < 0
-            lo, hi, c, e = box_lo, box_hi, count, float(len(centers))
-            if extra is not None:
-                rest = rest.copy()
-                rest[extra] = False
-                lo, hi, c = np.minimum(lo, low[extra]), np.maximum(hi, high[extra]), c + n[extra]
-                e = max(e, eta[extra]) if set(nodes["centers"].iloc[extra]) <= set(centers) else e + len(set(nodes["centers"].iloc[extra]) - set(centers))
-            if not rest.any():
-                return config_score(e, c, hi - lo, 0, 0, hi - lo, k - 1 - b, extent)
-            return config_score(e, c, hi - lo, eta[rest].sum(), n[rest].sum(), high[rest].max(axis=0) - low[rest].min(axis=0), k - 1 - b, extent)
-
-        now = score(None, count, box_lo, box_hi, centers)
         while True:
             free = np.flatnonzero(bucket < 0)
-            if len(free) <= k - 1 - b:  # every later bucket needs a node
+            if len(free) <= left:  # every later bucket needs a node
                 break
-            # Only the nodes nearest to the box can be worth its growth first; distance orders them.
-            grow = (np.maximum(box_hi, high[free]) - np.minimum(box_lo, low[free])).sum(axis=1)
-            near = free[np.argsort(grow, kind="stable")[:16]]
-            scores = [score(int(i), count, box_lo, box_hi, centers) for i in near]
+            lo, hi = low[free], high[free]
+            now = config_score(float(len(centers)), count, box_hi - box_lo, eta[free].sum(), n[free].sum(), hi.max(axis=0) - lo.min(axis=0), left, extent)
+            known = np.zeros(len(code), bool)
+            known[[code[c] for c in centers]] = True
+            new = np.bincount(rows, ~known[codes], len(nodes))[free]
+            bound = np.where(new == 0, np.maximum(len(centers), eta[free]), len(centers) + new)
+            sides = np.maximum(box_hi, hi) - np.minimum(box_lo, lo)
+            rest_sides = extremes_without(hi) + extremes_without(-lo)
+            scores = config_score(bound, count + n[free], sides, eta[free].sum() - eta[free], n[free].sum() - n[free], rest_sides, left, extent)
             at = int(np.argmin(scores))
             if scores[at] >= now:
                 break
-            i = int(near[at])
+            i = int(free[at])
             bucket[i] = b
-            members.append(i)
             centers = merge_centers(centers, list(nodes["centers"].iloc[i]), tau_prime)
             box_lo, box_hi, count = np.minimum(box_lo, low[i]), np.maximum(box_hi, high[i]), count + n[i]
-            now = score(None, count, box_lo, box_hi, centers)
     bucket[bucket < 0] = min(k - 1, bucket.max() + 1)
     return bucket
 

@@ -2,7 +2,11 @@
 
 import itertools
 
+import numpy as np
+import pandas as pd
+
 from fuzzyplace import catalog
+from fuzzyplace.operators import selectivity
 from fuzzyplace.operators.selectivity import edits
 from tests.test_text import grams
 
@@ -21,3 +25,45 @@ def test_name_pairs_are_complete(spark, tmp_path):
     assert got == {p: shared[p] for p in pairs if abs(len(p[0]) - len(p[1])) <= 2 and (bound(p, 2) <= 0 or shared[p] >= bound(p, 2))}
     got = {r["tau"]: (r["near"], r["violations"]) for r in catalog.QUERIES["lemma_bound_check_all"](spark, str(tmp_path)).collect()}
     assert got == {t: (sum(e <= t for e in far.values()), sum(e <= t and shared[p] < bound(p, t) for p, e in far.items())) for t in range(4)}
+
+
+def plain_groups(nodes, k):
+    """The grouping by its definition, each choice scored alone."""
+    box = lambda ids: (nodes.loc[ids, ["x_hi", "y_hi"]].max() - nodes.loc[ids, ["x_lo", "y_lo"]].min().to_numpy()).to_numpy()
+    free, out = list(nodes.index), {}
+    for b in range(k - 1):
+        left = k - 1 - b
+        if len(free) <= left:
+            break
+        mine = [min(free, key=lambda i: (nodes.x_lo[i], nodes.y_lo[i], i))]
+        free.remove(mine[0])
+        centers = list(nodes.centers[mine[0]])
+
+        def score(extra, mine=mine, free=free, left=left):
+            rest = [i for i in free if i not in extra]
+            e = float(len(centers))
+            for i in extra:
+                new = len(set(nodes.centers[i]) - set(centers))
+                e = e + new if new else max(e, nodes.eta[i])
+            return selectivity.config_score(e, nodes.n[mine + extra].sum(), box(mine + extra), nodes.eta[rest].sum(), nodes.n[rest].sum(), box(rest), left)
+
+        while len(free) > left:
+            best = min(free, key=lambda i: score([i]))
+            if score([best]) >= score([]):
+                break
+            mine.append(best)
+            free.remove(best)
+            centers = selectivity.merge_centers(centers, nodes.centers[best])
+        out |= dict.fromkeys(mine, b)
+    return [out.get(i, min(k - 1, max(out.values()) + 1)) for i in nodes.index]
+
+
+def test_grouping_scores_every_node():
+    rng = np.random.default_rng(4)
+    words = ["main", "oak road", "elm street", "harbour", "mill lane"]
+    for count in (30, 70):
+        x, y = rng.integers(0, 1000, (2, count)).astype(float)
+        centers = [sorted(rng.choice(words, rng.integers(1, 4), replace=False)) for _ in range(count)]
+        nodes = pd.DataFrame({"n": rng.integers(1, 90, count), "eta": [len(c) for c in centers], "centers": centers, "x_lo": x, "x_hi": x + rng.integers(0, 60, count), "y_lo": y, "y_hi": y + rng.integers(0, 60, count)})
+        for k in (2, 4):
+            assert list(selectivity.group_nodes(nodes, k)) == plain_groups(nodes, k)
