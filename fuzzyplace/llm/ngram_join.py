@@ -1,14 +1,15 @@
 """Jaccard self-join on word n-gram sets under several global token orders, and its components.
 
 A document's set holds the 64-bit hashes of its distinct 5-word shingles. Equal sets are one class
-from the start. Two classes are candidates only if they pass the prefix filter under every order:
+from the start. Classes meet by the prefix filter under two orders; a third is tested on a class and its home:
 
 1. hash order: of each set the tokens with the smallest hashes, the filter's prefix and a slack
    share of the set more; two sets that link share not one but a known number of tokens there;
 2. rarity order, inside that prefix: tokens by the number of classes that have them there (counted
    over all classes), rarest first; what two linking sets share makes them meet in the rarest
    tokens, so passages that many documents share come last and make no candidates;
-3. a second hash order over the whole sets, tested on the pair before it is verified.
+3. a second hash order over the whole sets, tested on a class and its home before they are verified;
+   blocks that meet are multiplied without it, so they verify more pairs and lose none.
 
 Verification is by exact intersection of whole sets. Every class first meets the class that it shares
 most rare tokens with (its home). Where that links them, tokens all of whose classes hang on one
