@@ -244,6 +244,8 @@ def pick_landmarks(net: Network, count: int = 4, strategy: str = "farthest") ->
     """Landmark nodes: ``random`` by hash, or ``farthest`` from those chosen so far (first from the least node)."""
     if strategy == "random":
         return [r["id"] for r in net.nodes.orderBy(F.xxhash64("id"), "id").limit(count).collect()]
+    if strategy != "farthest":
+        raise ValueError(f"no landmark strategy {strategy!r}: random or farthest here, planar_landmarks by its own call")
     chosen: list[int] = []
     first = net.nodes.agg(F.min("id")).first()[0]
     for k in range(count):

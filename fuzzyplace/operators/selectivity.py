@@ -188,10 +188,10 @@ def extremes_without(values: np.ndarray) -> np.ndarray:
     return out
 
 
-def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "side_sum") -> np.ndarray:
+def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "side_sum", rng: np.random.Generator | None = None) -> np.ndarray:
     """A bucket number for each node (columns n, eta, centers, x_lo, x_hi, y_lo, y_hi).
 
-    Each round seeds a bucket with the leftmost remaining node and adds the node that lowers the
+    Each round seeds a bucket with the leftmost remaining node (a random one with ``rng``) and adds the node that lowers the
     score most, all remaining nodes being scored in each step, until none does; the last bucket takes
     the rest. The neighbourhoods of candidates are bounded by the parts' while choosing, and
     re-clustered once a node joins.
@@ -208,7 +208,7 @@ def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "
         free = np.flatnonzero(bucket < 0)
         if len(free) <= left:
             break
-        seed = free[np.lexsort((free, low[free, 1], low[free, 0]))[0]]
+        seed = rng.choice(free) if rng else free[np.lexsort((free, low[free, 1], low[free, 0]))[0]]
         centers = list(nodes["centers"].iloc[seed])
         box_lo, box_hi, count = low[seed].copy(), high[seed].copy(), n[seed]
         bucket[seed] = b
@@ -265,11 +265,7 @@ def bucket_points_greedy(points: DataFrame, k: int, seed: int = 7, tau_prime: in
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("pid").reset_index(drop=True)
         nodes = pd.DataFrame({"n": 1, "eta": 1, "centers": [[t] for t in frame["txt"]], "x_lo": frame["x"], "x_hi": frame["x"], "y_lo": frame["y"], "y_hi": frame["y"]})
-        # Random seeds: the grouping takes the leftmost, so shuffled copies of the order decide ties only.
-        order = np.random.default_rng(seed).permutation(len(nodes))
-        out = np.empty(len(nodes), np.int64)
-        out[order] = group_nodes(nodes.iloc[order].reset_index(drop=True), k, tau_prime)
-        return frame.assign(bucket=out)[["pid", "x", "y", "txt", "bucket"]]
+        return frame.assign(bucket=group_nodes(nodes, k, tau_prime, rng=np.random.default_rng(seed)))[["pid", "x", "y", "txt", "bucket"]]
 
     return points.select("pid", "x", "y", "txt").groupBy(F.lit(0).alias("_one")).applyInPandas(lambda f: run(f.drop(columns="_one", errors="ignore")), "pid long, x double, y double, txt string, bucket long")
 

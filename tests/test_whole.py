@@ -4,9 +4,10 @@ import itertools
 
 import numpy as np
 import pandas as pd
+import pytest
 
 from fuzzyplace import catalog
-from fuzzyplace.operators import selectivity
+from fuzzyplace.operators import network, selectivity
 from fuzzyplace.operators.selectivity import edits
 from tests.test_text import grams
 
@@ -67,3 +68,11 @@ def test_grouping_scores_every_node():
         nodes = pd.DataFrame({"n": rng.integers(1, 90, count), "eta": [len(c) for c in centers], "centers": centers, "x_lo": x, "x_hi": x + rng.integers(0, 60, count), "y_lo": y, "y_hi": y + rng.integers(0, 60, count)})
         for k in (2, 4):
             assert list(selectivity.group_nodes(nodes, k)) == plain_groups(nodes, k)
+
+
+def test_seeds_are_random_and_strategies_known():
+    nodes = pd.DataFrame({"n": 1, "eta": 1, "centers": [[f"s{i}"] for i in range(12)], "x_lo": range(12), "x_hi": range(12), "y_lo": 0, "y_hi": 0})
+    runs = {tuple(selectivity.group_nodes(nodes, 3, rng=np.random.default_rng(s))) for s in range(8)}
+    assert any(r[0] != 0 for r in runs)
+    with pytest.raises(ValueError):
+        network.pick_landmarks(None, 4, "planar")
