@@ -9,8 +9,9 @@ article) whose words are random, so that it learns from structure and cue words
 any given text. Seeds are fixed: every process trains the same model.
 
 Cases: a null or empty page gives an empty text; unclosed and misnested tags are closed the way
-browsers do for paragraphs, list items and cells; a page cut off inside a script or comment ends
-there; a head ends at the first text or tag that cannot stand in it; formulas, drawings' words and
+browsers do for paragraphs, list items and cells; a page cut off inside a tag, script or comment ends
+there; where a quote inside a tag never closes, tags end at the next mark; parsing takes time in
+proportion to the page, whatever it holds; a head ends at the first text or tag that cannot stand in it; formulas, drawings' words and
 fallbacks are text like any other; blocks are never cut or dropped by length.
 """
 
@@ -28,6 +29,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from fuzzyplace.llm.common import arrow_schema, bounded_batches, freed, type_of
+
 #: Tags by their part in a page.
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code del dfn em font i img ins kbd mark q s samp small span strike strong sub sup time tt u var wbr br".split())
 #: Formulas, drawings and what stands in for them run on with the text around them.
@@ -40,7 +43,8 @@ IN_HEAD = frozenset("base basefont bgsound html head link meta noframes noscript
 CLOSES = {"p": {"p"}, "li": {"li", "p"}, "dt": {"dt", "dd", "p"}, "dd": {"dt", "dd", "p"}, "tr": {"tr", "td", "th", "p"}, "td": {"td", "th", "p"}, "th": {"td", "th", "p"}, "option": {"option"}}
 CLOSES |= {k: {"p"} for k in "address article aside blockquote div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main nav ol pre section table ul".split()}
 
-_TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|<[!?][^>]*>""", re.S)
+_NAME = re.compile(r"[a-zA-Z][^\s/>]*")
+_STOP = re.compile(r"""[>]|=\s*(["'])""")
 _ATTR = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 _SPLIT = re.compile(r"[^a-z]+")
 
@@ -48,9 +52,28 @@ PATH_SLOTS, WORD_SLOTS, FIGURES = 512, 1024, 6
 PATH_DIM, WORD_DIM, HIDDEN = 16, 8, 16
 
 
+class Path:
+    """The words of the open tags around a block, outermost first: a tag's own words after those of its parent."""
+
+    __slots__ = ("parent", "names", "length")
+
+    def __init__(self, parent: Path | None = None, names: tuple[str, ...] = ()) -> None:
+        self.parent, self.names, self.length = parent, names, (parent.length if parent else 0) + len(names)
+
+    def __len__(self) -> int:
+        return self.length
+
+    def __iter__(self) -> Iterator[str]:
+        chain, at = [], self
+        while at is not None:
+            chain.append(at.names)
+            at = at.parent
+        return (w for names in reversed(chain) for w in names)
+
+
 @dataclass
 class Block:
-    path: tuple[str, ...]
+    path: Path
     text: str
     linked: int  # characters inside links
 
@@ -62,20 +85,86 @@ def _names(tag: str, rest: str) -> tuple[str, ...]:
     return tuple(words)
 
 
+class Tags:
+    """Finds tags from left to right; what is not found once is not looked for again, so all steps together are linear."""
+
+    def __init__(self, page: str) -> None:
+        self.page, self.last = page, page.rfind(">")
+        self.quoted = True
+        self.missing: set[str] = set()
+
+    def end(self, at: int) -> int:
+        """The place of the mark that closes a tag whose inside starts here; quoted values may hold marks.
+
+        Where a quote of a tag never closes, quotes mean nothing from there to the page's end.
+        """
+        start = at
+        while self.quoted and (m := _STOP.search(self.page, at)):
+            if not m[1]:
+                return m.start()
+            at = self.page.find(m[1], m.end()) + 1
+            if not at:
+                self.quoted = False
+        return self.page.find(">", start)
+
+    def closing(self, tag: str, at: int) -> int:
+        """The place after the end tag of a raw element, or -1."""
+        if tag in self.missing:
+            return -1
+        found = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(self.page, at)
+        if found is None:
+            self.missing.add(tag)
+            return -1
+        return found.end()
+
+    def __iter__(self) -> Iterator[tuple[int, str, str, bool]]:
+        """(start, tag in lower case, attributes, whether it ends an element) of tags; ``at`` is the place after each, and may be moved on.
+
+        Comments and declarations come with an empty tag. A tag that the page's end cuts off ends the page.
+        """
+        page, self.at, look = self.page, 0, 0
+        while (start := page.find("<", max(look, self.at))) >= 0:
+            if page.startswith("<!--", start):
+                end = page.find("-->", start + 4)
+                self.at = len(page) if end < 0 else end + 3
+                yield start, "", "", False
+                continue
+            mark = page[start + 1 : start + 2]
+            name = _NAME.match(page, start + 2 if mark == "/" else start + 1)
+            if name is None and mark not in ("!", "?"):
+                look = start + 1
+                continue
+            if start > self.last or (end := page.find(">", start) if name is None else self.end(name.end())) < 0:
+                self.at = len(page)
+                yield start, "", "", False
+                return
+            self.at = end + 1
+            yield (start, "", "", False) if name is None else (start, name[0].lower(), page[name.end() : end], mark == "/")
+
+
 def blocks_of(page: str | None) -> list[Block]:
     """The leaf blocks of a page's body, in order."""
     page = page or ""
     out: list[Block] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    stack: list[tuple[str, Path]] = []
+    places: dict[str, list[int]] = {}  # where each tag stands in the stack
+    walls: list[int] = []  # where tags stand that are not inline
     texts: list[str] = []
     linked = at = head = 0
-    links = 0
+    root = Path()
+
+    def cut(i: int) -> None:
+        """Close all elements from a place of the stack on."""
+        while len(stack) > i:
+            places[stack.pop()[0]].pop()
+        while walls and walls[-1] >= i:
+            walls.pop()
 
     def flush() -> None:
         nonlocal linked
         if texts:
             if text := " ".join("".join(texts).split()):
-                out.append(Block(tuple(w for _, names in stack for w in names), text, min(linked, len(text))))
+                out.append(Block(stack[-1][1] if stack else root, text, min(linked, len(text))))
             texts.clear()
         linked = 0
 
@@ -83,10 +172,8 @@ def blocks_of(page: str | None) -> list[Block]:
         """The head is over, closed or not."""
         nonlocal head
         head = 0
-        for i, (tag, _) in enumerate(stack):
-            if tag == "head":
-                del stack[i:]
-                break
+        if places.get("head"):
+            cut(places["head"][0])
 
     def add(raw: str) -> None:
         nonlocal linked
@@ -95,27 +182,24 @@ def blocks_of(page: str | None) -> list[Block]:
         if raw and not head:
             text = html.unescape(raw)
             texts.append(text)
-            if links:
+            if places.get("a"):
                 linked += len(text.strip())
 
-    while m := _TAG.search(page, at):
-        add(page[at : m.start()])
-        at = m.end()
-        tag = (m[2] or "").lower()
+    tags = Tags(page)
+    for start, tag, rest, ends in tags:
+        add(page[at:start])
+        at = tags.at
         if not tag:
             continue
-        if m[1]:  # an end tag
+        if ends:
             if tag not in INLINE:
                 flush()
             if tag == "head":
                 head = 0
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
-                    links -= sum(t == "a" for t, _ in stack[i:])
-                    del stack[i:]
-                    break
-                if tag in INLINE and stack[i][0] not in INLINE:
-                    break
+            held = places.get(tag)
+            # An inline element ends inside its block only.
+            if held and (tag not in INLINE or not walls or held[-1] > walls[-1]):
+                cut(held[-1])
             continue
         if head and tag not in IN_HEAD:
             body()
@@ -124,49 +208,49 @@ def blocks_of(page: str | None) -> list[Block]:
             continue
         if tag not in INLINE:
             flush()
-            if closed := CLOSES.get(tag):
-                for i in range(len(stack) - 1, -1, -1):
-                    if stack[i][0] in closed:
-                        links -= sum(t == "a" for t, _ in stack[i:])
-                        del stack[i:]
-                    elif stack[i][0] not in INLINE:
-                        break
-        if tag in RAW and not m[3].endswith("/"):
-            end = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
-            if end or tag != "select":  # an open list swallows nothing: its options are blocks
-                at = end.end() if end else len(page)
+            closed = CLOSES.get(tag, ())
+            while walls and stack[walls[-1]][0] in closed:
+                cut(walls[-1])
+        if tag in RAW and not rest.endswith("/"):
+            end = tags.closing(tag, at)
+            if end >= 0 or tag != "select":  # an open list swallows nothing: its options are blocks
+                at = tags.at = end if end >= 0 else len(page)
                 continue
         if tag == "head":
             head = 1
-        if tag not in VOID and not m[3].endswith("/"):
-            stack.append((tag, _names(tag, m[3])))
-            links += tag == "a"
-    tail = page[at:]
-    # A tag that the page's end cut off is no text.
-    add(tail if (cut := re.search(r"<[a-zA-Z/!][^<>]*\Z", tail)) is None else tail[: cut.start()])
+        if tag not in VOID and not rest.endswith("/"):
+            places.setdefault(tag, []).append(len(stack))
+            if tag not in INLINE:
+                walls.append(len(stack))
+            stack.append((tag, Path(stack[-1][1] if stack else root, _names(tag, rest))))
+    add(page[at:])
     flush()
     return out
 
 
-@lru_cache(maxsize=200_000)
-def _slot(word: str, slots: int) -> int:
+@lru_cache(maxsize=100_000)
+def _known_slot(word: str, slots: int) -> int:
     return zlib.crc32(word.encode()) % slots
 
 
-@lru_cache(maxsize=20_000)
-def _path_slots(path: tuple[str, ...]) -> tuple[int, ...]:
-    return tuple(_slot(w, PATH_SLOTS) for w in path)
+def _slot(word: str, slots: int) -> int:
+    """The slot of a word; only words of usual length are remembered."""
+    return _known_slot(word, slots) if len(word) <= 40 else zlib.crc32(word.encode()) % slots
 
 
-def featurise(blocks: list[Block]) -> tuple[list[tuple[int, ...]], list[tuple[int, ...]], np.ndarray]:
-    """Path slots, word slots and shape figures of each block."""
-    paths, words, figures = [], [], np.zeros((len(blocks), FIGURES), np.float32)
+def featurise(blocks: list[Block]) -> tuple[list[tuple[int, ...]], np.ndarray]:
+    """Word slots and shape figures of each block."""
+    words, figures = [], np.zeros((len(blocks), FIGURES), np.float32)
     for i, b in enumerate(blocks):
         ws = b.text.lower().split()
-        paths.append(_path_slots(b.path))
         words.append(tuple({_slot(w.strip(".,:;!?()[]\"'"), WORD_SLOTS) for w in ws}))
         figures[i] = (np.log1p(len(ws)), b.linked / len(b.text), b.text[-1] in ".!?:;\"'", i / len(blocks), min(len(b.path), 20) / 10, sum(c.isupper() for c in b.text) / len(b.text))
-    return paths, words, figures
+    return words, figures
+
+
+def path_slots(blocks: list[Block]) -> list[tuple[int, ...]]:
+    """The slots of each block's path."""
+    return [tuple(_slot(w, PATH_SLOTS) for w in b.path) for b in blocks]
 
 
 def _flat(rows: list[tuple[int, ...]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -241,6 +325,21 @@ class Labeller:
         np.add.at(out, at, self.w[name][slots] * weight)
         return out
 
+    def _embed_paths(self, blocks: list[Block]) -> np.ndarray:
+        """The same for paths, from the sums of the paths they go on from: each tag is looked at once."""
+        table, sums = self.w["path"], {None: np.zeros(PATH_DIM, np.float32)}
+        out = np.zeros((len(blocks), PATH_DIM), np.float32)
+        for i, b in enumerate(blocks):
+            chain, at = [], b.path
+            while at not in sums:
+                chain.append(at)
+                at = at.parent
+            total = sums[at]
+            for at in reversed(chain):
+                total = sums[at] = total + table[[_slot(w, PATH_SLOTS) for w in at.names]].sum(axis=0) if at.names else total
+            out[i] = total / np.sqrt(max(len(b.path), 1))
+        return out
+
     def label(self, pages: list[list[Block]]) -> list[np.ndarray]:
         """For each page, the probability of every block to be main text."""
         out: list[np.ndarray] = [np.zeros(0, np.float32)] * len(pages)
@@ -256,8 +355,8 @@ class Labeller:
             path, word = np.zeros((*shape, PATH_DIM), np.float32), np.zeros((*shape, WORD_DIM), np.float32)
             figures, mask = np.zeros((*shape, FIGURES), np.float32), np.zeros(shape, np.float32)
             for k, j in enumerate(group):
-                p, q, f = featurise(pages[j])
-                path[: len(p), k], word[: len(q), k], figures[: len(f), k], mask[: len(f), k] = self._embed("path", p), self._embed("word", q), f, 1
+                q, f = featurise(pages[j])
+                path[: len(q), k], word[: len(q), k], figures[: len(f), k], mask[: len(f), k] = self._embed_paths(pages[j]), self._embed("word", q), f, 1
             scores, _, _ = self._run(path, word, figures, mask)
             for k, j in enumerate(group):
                 out[j] = scores[: len(pages[j]), k]
@@ -267,7 +366,7 @@ class Labeller:
     def fit(self, pages: list[tuple[list[Block], list[int]]], epochs: int, batch: int, rate: float, seed: int) -> None:
         """Adam on the cross-entropy of all blocks."""
         rng, m, v, step = np.random.default_rng(seed), {}, {}, 0
-        made = [(*featurise(blocks), np.array(labels, np.float32)) for blocks, labels in pages]
+        made = [(path_slots(blocks), *featurise(blocks), np.array(labels, np.float32)) for blocks, labels in pages]
         for _ in range(epochs):
             order = np.argsort([len(made[i][3]) + rng.random() * 6 for i in range(len(made))])
             groups = [order[i : i + batch] for i in range(0, len(order), batch)]
@@ -435,7 +534,9 @@ def main_text(blocks: list[Block], scores: np.ndarray) -> str:
 def extract(pages: DataFrame, id_col: str = "page_id", html_col: str = "html", url_col: str = "url", model: Labeller | None = None) -> DataFrame:
     """(id, url, text, n_chars, blocks, main_blocks) of every page."""
     shipped = pages.sparkSession.sparkContext.broadcast((model or trained()).w)
-    schema = pa.schema([("id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64()), ("blocks", pa.int32()), ("main_blocks", pa.int32())])
+    names = f"id {type_of(pages, id_col)}, url string, text string, n_chars long, blocks int, main_blocks int"
+    schema = arrow_schema(names)
+    bounded_batches(pages.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         labeller = Labeller()
@@ -448,6 +549,7 @@ def extract(pages: DataFrame, id_col: str = "page_id", html_col: str = "html", u
                 texts = [main_text(b, s) for b, s in zip(parts, scores, strict=True)]
                 columns = [ids, urls, texts, map(len, texts), map(len, parts), (int((s >= 0.5).sum()) for s in scores)]
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+        freed()
 
-    out = pages.selectExpr(f"cast(`{id_col}` as long) id", f"cast(`{url_col}` as string) url", f"cast(`{html_col}` as string) html").mapInArrow(run, "id long, url string, text string, n_chars long, blocks int, main_blocks int")
+    out = pages.selectExpr(f"`{id_col}` as id", f"cast(`{url_col}` as string) url", f"cast(`{html_col}` as string) html").mapInArrow(run, names)
     return out.withColumnsRenamed({"id": id_col, "url": url_col})
