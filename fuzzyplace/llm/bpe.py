@@ -26,7 +26,7 @@ import tiktoken
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fuzzyplace.llm.common import map_batches
+from fuzzyplace.llm.common import map_batches, type_of
 
 #: Characters in a leaf of the encoding tree; ids in a leaf of the decoding tree.
 LEAF_CHARS = 16_384
@@ -133,7 +133,7 @@ def encode_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
         enc = load_encoding(ranks_path)
         return {"id": cols["id"], "token_ids": [encode(enc, t or "").astype(np.int64) for t in cols["text"]]}
 
-    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, token_ids array<long>")
+    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"id {type_of(docs, id_col)}, token_ids array<long>")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -144,7 +144,7 @@ def decode_documents(tokens: DataFrame, id_col: str = "doc_id", ids_col: str = "
         enc = load_encoding(ranks_path)
         return {"id": cols["id"], "data": [decode(enc, np.array(t or [], np.uint32)) for t in cols["ids"]]}
 
-    out = map_batches(tokens.select(F.col(id_col).alias("id"), F.col(ids_col).alias("ids")), run, "id long, data binary")
+    out = map_batches(tokens.select(F.col(id_col).alias("id"), F.col(ids_col).alias("ids")), run, f"id {type_of(tokens, id_col)}, data binary")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -161,6 +161,6 @@ def round_trip(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             out["decoded_sha256"].append(hashlib.sha256(decode(enc, ids)).hexdigest())
         return out
 
-    schema = "id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
+    schema = f"id {type_of(docs, id_col)}, n_tokens long, ids_sha256 string, decoded_sha256 string"
     out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, schema)
     return out.withColumnRenamed("id", id_col)

@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fuzzyplace.llm.common import map_batches, stored
+from fuzzyplace.llm.common import map_batches, stored, type_of
 
 #: Fixed values of the MPEG audio header (kbit/s by version group and layer, Hz by version).
 BITRATES = {
@@ -251,7 +251,7 @@ def encode_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         raws = [(t or "").encode() for t in cols["text"]]
         return {"id": cols["id"], "n_bytes": list(map(len, raws)), "media": [store(pad(r)) for r in raws]}
 
-    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, n_bytes long, media binary")
+    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"id {type_of(docs, id_col)}, n_bytes long, media binary")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -266,7 +266,7 @@ def describe(media: DataFrame, id_col: str = "doc_id", media_col: str = "media")
                 out[k].append(v)
         return out
 
-    schema = "id long, frames long, samples long, hz int, duration_us long, crc_ok long, crc_bad long, skipped_bytes long, tag_bytes long, vbr_kind string, seek array<long>"
+    schema = f"id {type_of(media, id_col)}, frames long, samples long, hz int, duration_us long, crc_ok long, crc_bad long, skipped_bytes long, tag_bytes long, vbr_kind string, seek array<long>"
     return map_batches(media.select(F.col(id_col).alias("id"), F.col(media_col).alias("media")), run, schema).withColumnRenamed("id", id_col)
 
 
@@ -283,5 +283,5 @@ def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
                 out[k].append(v)
         return out
 
-    schema = "id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    schema = f"id {type_of(docs, id_col)}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
     return map_batches(table.select(F.col(id_col).alias("id"), "n_bytes", "media"), run, schema).withColumnRenamed("id", id_col)

@@ -19,10 +19,11 @@ import re
 from functools import lru_cache
 
 import ahocorasick
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fuzzyplace.llm.common import map_batches
+from fuzzyplace.llm.common import bounded_batches, map_batches, type_of
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 EXTRA_KINDS = ("login", "iban", "ssn", "account")
@@ -153,7 +154,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
         found = [[{"kind": k, "start": a, "end": b, "value": t[a:b]} for k, a, b in find(t)] for t in cols["text"]]
         return {"id": cols["id"], "spans": found}
 
-    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, spans array<struct<kind string, start int, end int, value string>>")
+    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"id {type_of(docs, id_col)}, spans array<struct<kind string, start int, end int, value string>>")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -171,7 +172,7 @@ def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
             out["spans"].append(joined(spans))
         return out
 
-    schema = "id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
+    schema = f"id {type_of(docs, id_col)}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
     out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, schema)
     return out.withColumnRenamed("id", id_col)
 
@@ -179,9 +180,11 @@ def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
 def redact_documents(docs: DataFrame, text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
     """The same rows and columns, with personal data in the text replaced; the length column follows."""
 
-    @F.pandas_udf("string")
-    def clean(texts):
-        return texts.map(lambda t: redact(t, find(t)) if t else t)
+    bounded_batches(docs.sparkSession)
+
+    @F.arrow_udf("string")
+    def clean(texts: pa.Array) -> pa.Array:
+        return pa.array([redact(t, find(t)) if t else t for t in texts.to_pylist()], pa.string())
 
     out = docs.withColumn(text_col, clean(F.col(text_col)))
     return out.withColumn(length_col, F.length(text_col).cast("long")) if length_col in docs.columns else out
