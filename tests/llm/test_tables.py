@@ -174,13 +174,44 @@ def test_search_equals_brute_force(spark):
     assert topk.top_k(frame.where("vec_id < 3"), frame.where("vec_id = 0")).count() == 2
 
 
-def test_non_essential_terms_are_skipped():
+def test_non_essential_lists_are_not_traversed():
     rng = np.random.default_rng(2)
     mat = np.floor(rng.normal(size=(2000, 32)) * np.r_[np.full(4, 400), np.full(28, 2)])
-    ids = np.arange(2000)
-    q = mat[7]
-    _, _, probed = topk.maxscore(ids, mat, q, 7, 5, np.argsort(-(mat * mat).sum(1))[:64], np.maximum(mat.max(0), 0), np.minimum(mat.min(0), 0))
-    assert probed < 0.2 * 2000 * 2
+    shard, q = topk.Postings.of(np.arange(2000), mat), mat[7]
+    truth = sorted(((int(mat[i] @ q), -i) for i in range(2000) if i != 7), reverse=True)[:5]
+    ids, scores, everything = topk.maxscore(shard, q, 7, 5)
+    assert [(int(s), -int(i)) for i, s in zip(ids, scores)] == truth and everything == np.count_nonzero(mat)
+    ids, scores, touched = topk.maxscore(shard, q, 7, 5, theta=truth[-1][0])
+    assert [(int(s), -int(i)) for i, s in zip(ids, scores)] == truth and touched < 0.2 * everything
+
+
+def test_postings_of_sparse_vectors():
+    rng = np.random.default_rng(5)
+    mat = np.floor(rng.normal(size=(600, 40)) * 9) * (rng.random((600, 40)) < 0.15)
+    shard = topk.Postings.of(np.arange(600), mat)
+    assert len(shard.rows) == np.count_nonzero(mat)
+    for own in range(0, 600, 23):
+        truth = sorted(((int(mat[i] @ mat[own]), -i) for i in range(600) if i != own), reverse=True)[:5]
+        for theta in (-np.inf, truth[-1][0], truth[2][0]):
+            ids, scores, _ = topk.maxscore(shard, mat[own], own, 5, theta)
+            assert [(int(s), -int(i)) for i, s in zip(ids, scores)] == [t for t in truth if t[0] >= theta]
+
+
+def test_blocks_that_meet_groups_by_a_join(spark, monkeypatch):
+    rng = np.random.default_rng(9)
+    vecs = [(i, [float(x) for x in rng.normal(size=3 if i % 9 == 4 else 6)]) for i in range(700)]
+    frame = spark.createDataFrame(vecs, "vec_id long, embedding array<float>").repartition(5)
+    asked = frame.where("vec_id % 3 = 0")
+    want = sorted(map(tuple, topk.top_k(frame, asked, shard_rows=40).collect()))
+    for name, value in (("BROADCAST_BYTES", 0), ("QUERY_BLOCK", 16), ("GROUP_SHARDS", 2), ("SEED_ROWS", 8)):
+        monkeypatch.setattr(topk, name, value)
+    assert sorted(map(tuple, topk.top_k(frame, asked, shard_rows=40).collect())) == want and len(want) == 234 * 5
+
+
+def test_rows_that_repeat_a_querys_id(spark):
+    frame = spark.createDataFrame([(0, [1.0, 0.0]), (0, [0.0, 1.0])] + [(i, [float(i), 1.0]) for i in range(1, 5)] * 2, "vec_id long, embedding array<float>")
+    rows = topk.top_k(frame, frame.where("vec_id = 0")).collect()
+    assert sorted((r["rank"], r["score"]) for r in rows) == sorted([(k + 1, s * 65536) for k, s in enumerate((4, 4, 3, 3, 2))] + [(k, 65536) for k in range(1, 6)])
 
 
 @pytest.fixture(scope="module")
