@@ -7,21 +7,23 @@ gram is known decides, by the mean log frequency of the known grams. A document'
 language is the sum over its words, centred per word; the posterior of the best is the score.
 
 Cases: a null text, or one without letters, is ``und`` with score 0, and so is every text if
-nothing could be learned; ties go to the alphabetically first language; only the text is read.
+nothing could be learned; letters are those of Unicode's letter categories, so digits of any form are
+none; ties go to the alphabetically first language; only the text is read; ids of any type are carried on.
 """
 
 from __future__ import annotations
 
-import re
 from collections import Counter, defaultdict
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from fuzzyplace.llm.common import map_batches
+from fuzzyplace.llm.common import bounded_batches, freed, map_batches, type_of
 
 UNKNOWN = "und"
 #: The bound of the labelled sample: about so many documents for each language.
@@ -30,9 +32,9 @@ LONGEST_GRAM = 5
 #: Fewest occurrences of a known word and of a known gram, and the added count of smoothing.
 MIN_WORD, MIN_GRAM, ADDED = 2, 3, 0.5
 #: Words that a worker remembers the scores of before it starts afresh.
-MEMO = 400_000
+MEMO = 150_000
 
-_WORD = re.compile(r"[^\W\d_]+")
+_WORD = regex.compile(r"\p{L}+")
 
 
 @dataclass
@@ -173,7 +175,7 @@ def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
         found = [scorer.predict(t) for t in cols["text"]]
         return {"id": cols["id"], "lang_pred": [f[0] for f in found], "score": [f[1] for f in found]}
 
-    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, "id long, lang_pred string, score double")
+    out = map_batches(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"id {type_of(docs, id_col)}, lang_pred string, score double")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -187,11 +189,14 @@ def keep_identified(docs: DataFrame, min_score: float = 0.5) -> DataFrame:
     """The documents whose language is found with enough certainty; their columns are unchanged."""
     model = fit(docs)
     shipped = docs.sparkSession.sparkContext.broadcast(model)
+    bounded_batches(docs.sparkSession)
 
-    @F.pandas_udf("boolean")
-    def sure(texts):
+    @F.arrow_udf("boolean")
+    def sure(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scorer = _scorer(shipped.value)
-        found = (scorer.predict(t) for t in texts)
-        return pd.Series([lang != UNKNOWN and score >= min_score for lang, score in found], dtype=bool)
+        for texts in batches:
+            found = (scorer.predict(t.as_py()) for t in texts)
+            yield pa.array([lang != UNKNOWN and score >= min_score for lang, score in found], pa.bool_())
+        freed()
 
     return docs.where(sure(F.col("text")))
