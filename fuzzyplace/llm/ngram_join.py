@@ -1,21 +1,23 @@
 """Jaccard self-join on word n-gram sets under several global token orders, and its components.
 
 A document's set holds the 64-bit hashes of its distinct 5-word shingles. Equal sets are one class
-from the start. Classes meet by the prefix filter under two orders; a third is tested on a class and its home:
+from the start. A pair of classes is a candidate if it shares prefix tokens under each of several orders:
 
 1. hash order: of each set the tokens with the smallest hashes, the filter's prefix and a slack
    share of the set more; two sets that link share not one but a known number of tokens there;
 2. rarity order, inside that prefix: tokens by the number of classes that have them there (counted
    over all classes), rarest first; what two linking sets share makes them meet in the rarest
    tokens, so passages that many documents share come last and make no candidates;
-3. a second hash order over the whole sets, tested on a class and its home before they are verified;
-   blocks that meet are multiplied without it, so they verify more pairs and lose none.
+3. two more hash orders over the whole sets, beside the filter's own prefix in the first one.
 
-Verification is by exact intersection of whole sets. Every class first meets the class that it shares
+Postings of the second order bring classes together; the other orders' prefixes are compared for every pair that
+comes together, and the filters intersected before anything is verified, by exact intersection of whole sets.
+
+Every class first meets the class that it shares
 most rare tokens with (its home). Where that links them, tokens all of whose classes hang on one
-home need no further look. All other candidate pairs are verified in blocks: the classes of a family (homes
-of homes) and a size band are dealt to blocks of bounded weight, two blocks meet if they share a token and their
-bands can link, and a pair of blocks is counted by matrix products. A hot group of near copies is thus
+home need no further look. All other pairs meet in blocks: the classes of a family (homes
+of homes) and a size band are dealt to blocks of bounded weight, two blocks meet if they share a rare token and their
+bands can link, and a pair of blocks is filtered, then counted, by matrix products. A hot group of near copies is thus
 never one task, nor a row per pair, and no partner is left out.
 
 Components need only links that connect, so ``join_components`` skips pairs that are connected already.
@@ -46,6 +48,8 @@ PERCENT = 80
 SLACK = 10
 #: Tokens, with so many added for each set, that a block of sets may hold.
 BLOCK_WEIGHT, SET_WEIGHT = 128_000, 250
+#: Parts that a key of many classes is dealt to.
+SALTS = 32
 #: Doublings of the way from a class to the home under which it is dealt to blocks.
 HOME_JUMPS = 3
 #: Ids that may be broadcast (8 bytes each).
@@ -125,12 +129,21 @@ def sure_shared(n, percent: int = PERCENT, slack: int = SLACK):
     return slack * least_overlap(n, percent) // 100 + 1
 
 
+#: Odd factors that turn token hashes into the other global orders.
+ORDERS = (0xD6E8FEB86659FD93, 0xA5A3564A5A3564B9)
+
+
+def order_prefixes(tokens: np.ndarray, percent: int = PERCENT) -> list[np.ndarray]:
+    """A set's filter prefix under each global order: linking sets share a token in every one of them."""
+    n = len(tokens) - least_overlap(len(tokens), percent) + 1
+    return [tokens[:n], *(np.partition(tokens * np.uint64(f), n - 1)[:n] for f in ORDERS)]
+
+
 def linked(a: np.ndarray, b: np.ndarray, percent: int = PERCENT) -> bool:
-    """Whether two sets link; the third order's prefixes are compared first."""
+    """Whether two sets link; the prefixes of all orders are compared first."""
     if 100 * min(len(a), len(b)) < percent * max(len(a), len(b)):
         return False
-    turned = [np.sort(s * np.uint64(0xD6E8FEB86659FD93))[: len(s) - least_overlap(len(s), percent) + 1] for s in (a, b)]
-    if not len(np.intersect1d(*turned, assume_unique=True)):
+    if not all(len(np.intersect1d(x, y, assume_unique=True)) for x, y in zip(order_prefixes(a, percent), order_prefixes(b, percent), strict=True)):
         return False
     both = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * both >= percent * (len(a) + len(b) - both)
@@ -140,41 +153,57 @@ def _tokens(raw: bytes) -> np.ndarray:
     return np.frombuffer(raw, "<u8")
 
 
-def block_hits(sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(left, right, hit): the sets of two blocks, or twice those of the only one, and which of them link."""
-    sizes = np.array([len(s) for s in sets])
-    left, right = np.flatnonzero(sides == 0), np.flatnonzero(sides == 1)
-    if not len(right):
-        right = left
-    everything, rows = np.concatenate(sets), np.repeat(np.arange(len(sets)), sizes)
-    _, column, seen = np.unique(everything, return_inverse=True, return_counts=True)
+def shared_counts(left: list[np.ndarray], right: list[np.ndarray] | None) -> np.ndarray:
+    """How many tokens each left set shares with each right one (or with each left one)."""
+    sets = left if right is None else left + right
+    rows = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+    _, column, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     # Only tokens in two sets or more can be shared.
-    number = np.cumsum(seen > 1) - 1
-    kept = seen[column] > 1
+    number, kept = np.cumsum(seen > 1) - 1, seen[column] > 1
     rows, column = rows[kept], number[column[kept]]
     order = np.argsort(column, kind="stable")
     rows, column = rows[order], column[order]
-    shared = np.zeros((len(left), len(right)), np.float32)
-    place = np.zeros((2, len(sets)), np.int64) - 1
-    place[0, left], place[1, right] = np.arange(len(left)), np.arange(len(right))
-    for start in range(0, int(column[-1]) + 1 if len(column) else 0, 4096):
-        low, high = np.searchsorted(column, (start, start + 4096))
-        sides_ = []
-        for k, members in ((0, left), (1, right)):
-            at = place[k, rows[low:high]]
-            m = np.zeros((len(members), 4096), np.float32)
-            m[at[at >= 0], column[low:high][at >= 0] - start] = 1
-            sides_.append(m)
-        shared += sides_[0] @ sides_[1].T
-    united = sizes[left][:, None] + sizes[right][None, :] - shared
-    return left, right, 100 * shared >= percent * united
+    shared = np.zeros((len(left), len(left if right is None else right)), np.float32)
+    step = 4096
+    for start in range(0, int(column[-1]) + 1 if len(column) else 0, step):
+        low, high = np.searchsorted(column, (start, start + step))
+        one = np.zeros((len(sets), min(step, int(column[-1]) + 1 - start)), np.float32)
+        one[rows[low:high], column[low:high] - start] = 1
+        shared += one @ one.T if right is None else one[: len(left)] @ one[len(left) :].T
+    return shared
+
+
+def block_hits(sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(left, right, hit): the sets of two blocks, or twice those of the only one, and which of them link.
+
+    A pair is a candidate if its sizes allow a link and its prefixes share a token under every order: the filters
+    are intersected one after another, each over the sets that still have a candidate. Only sets
+    with candidates are counted whole.
+    """
+    sizes = np.array([len(s) for s in sets])
+    left, right = np.flatnonzero(sides == 0), np.flatnonzero(sides == 1)
+    alone = not len(right)
+    if alone:
+        right = left
+    a, b = sizes[left][:, None], sizes[right][None, :]
+    hit = 100 * np.minimum(a, b) >= percent * np.maximum(a, b)
+    prefixes = [order_prefixes(s, percent) for s in sets]
+    for tokens in [[p[k] for p in prefixes] for k in range(1 + len(ORDERS))] + [sets]:
+        if alone:
+            np.fill_diagonal(hit, False)
+        rows, columns = np.flatnonzero(hit.any(axis=1)), np.flatnonzero(hit.any(axis=0))
+        if not len(rows):
+            break
+        # A block by itself is symmetric, so the same sets have candidates on both sides.
+        shared = shared_counts([tokens[left[i]] for i in rows], None if alone else [tokens[right[i]] for i in columns])
+        place = np.ix_(rows, columns)
+        hit[place] &= 100 * shared >= percent * (a[rows] + b[:, columns] - shared) if tokens is sets else shared > 0
+    return left, right, hit
 
 
 def block_counts(docs: np.ndarray, weights: np.ndarray, sides: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> list[tuple[int, int]]:
     """(doc, links): for each set that links, the weight of all that it links to across two blocks, or inside the only one."""
     left, right, hit = block_hits(sides, sets, percent)
-    if left is right:
-        np.fill_diagonal(hit, False)
     found = [(docs[left], hit @ weights[right])] + ([] if left is right else [(docs[right], weights[left] @ hit)])
     return [(int(d), int(n)) for ids, sums in found for d, n in zip(ids, sums, strict=True) if n]
 
@@ -289,8 +318,12 @@ def _in_blocks(labels: DataFrame, active: DataFrame, sets: DataFrame, count, sch
     # Sets of sizes a factor of 1 / 0.8 apart at most link, so only neighbouring bands meet.
     band = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(100 / PERCENT)) + F.lit(1e-9)).cast("int")
     dealt = labels.join(active.select("doc").distinct(), "doc").select("doc", "n", "label", "home", band.alias("band"))
-    parts = dealt.groupBy("home", "band").agg(F.ceil(F.sum(F.col("n") + SET_WEIGHT) / BLOCK_WEIGHT).alias("parts"))
-    dealt = dealt.join(parts, ["home", "band"]).select("doc", "label", "band", F.xxhash64("home", "band", F.pmod(F.xxhash64("doc"), F.col("parts"))).alias("block"))
+    parts = dealt.groupBy("home", "band").agg(F.ceil(F.sum(F.col("n") + SET_WEIGHT) / BLOCK_WEIGHT).alias("parts")).where("parts > 1")
+    # Only groups of several blocks need a look-up; their classes are many, so the key is salted.
+    parts = parts.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    dealt = dealt.withColumn("salt", F.pmod(F.xxhash64("doc"), F.lit(SALTS)).cast("int")).join(parts, ["home", "band", "salt"], "left")
+    part = F.pmod(F.xxhash64("doc", F.lit(1)), F.coalesce("parts", F.lit(1)))
+    dealt = dealt.select("doc", "label", "band", F.xxhash64("home", "band", part).alias("block"))
     dealt = stored(dealt, "blocks")
     stand = active.join(dealt.select("doc", "block", "band"), "doc").select("token", "block", "band").distinct()
     other = stand.select("token", F.col("block").alias("block2"), F.col("band").alias("band2"))

@@ -1,6 +1,10 @@
 """Operators on the whole job: every link, every text, every part of a page."""
 
-from fuzzyplace.llm import html_blocks, mpeg_audio, ngram_join
+import hashlib
+
+import numpy as np
+
+from fuzzyplace.llm import bpe, html_blocks, langid, mpeg_audio, ngram_join, pii, warc
 from tests.llm.test_tables import brute_sets, near_copies
 
 
@@ -44,3 +48,88 @@ def test_no_text_is_lost_before_the_labeller():
     assert texts("<p>a <svg><path d='x'/><text>label</text></svg> b</p><noscript><p>c</p></noscript><object>d</object><canvas>e</canvas>") == ["a label b", "c", "de"]
     for tag in ("noscript", "math", "svg", "iframe", "object", "canvas", "select"):
         assert texts(f"<p>a</p><{tag}><p>b</p><p>c") == ["a", "b", "c"]
+
+
+def test_repeated_pages_have_records_of_their_own(spark):
+    long = "q" * 40_000
+    pages = spark.createDataFrame([(1, "a", long), (1, "a", long), (1, "b", "x"), (2, "c", "y"), (None, "d", "z" * 70_000), (None, None, None)], "page_id long, url string, html string")
+    rows = warc.digest(pages).collect()
+    assert len(rows) == 6 and all(r["complete"] for r in rows)
+    assert sorted((r["page_id"] or 0, r["payload_bytes"], r["record_type"], r["refers_to"] or 0) for r in rows) == [
+        (0, 0, "response", 0), (0, 70_000, "response", 0), (1, 1, "response", 0), (1, 40_000, "response", 0), (1, 40_000, "revisit", 1), (2, 1, "response", 0)]
+
+
+def test_archives_are_read_piece_by_piece():
+    import gzip
+
+    whole = b"".join(r for i in range(40) for r in warc.records_of(i, i, "u", b"t" * (i * 997), hashlib.sha1(b"t" * (i * 997)).digest(), 5000))
+    files = gzip.compress(whole[:70_001]) + gzip.compress(whole[70_001:])
+    want = list(warc.parse_records([whole]))
+    assert list(warc.parse_records(warc.unpacked(files))) == want == list(warc.parse_records(whole[i : i + 37] for i in range(0, len(whole), 37)))
+    broken = whole.replace(b"Content-Length: 5000", b"Content-Length: 4999", 1)
+    assert len(list(warc.parse_records([b"WARC/1.0\r\nno end" + broken]))) == len(want) - 1
+    assert list(warc.parse_records(warc.unpacked(b"no gzip"))) == [] and list(warc.parse_records([])) == []
+
+
+def test_parsing_is_linear():
+    import time
+
+    for piece in ("<a ", "<div>x", '<p t="', "<b>", "</i>", "<select>", "<!", "<a x='>", "<p>", "<head>x", "<i><p><b>", "<a id= ", "<", "< ", "<div><b></i>"):
+        start = time.perf_counter()
+        html_blocks.blocks_of(piece * (300_000 // len(piece)))
+        html_blocks.blocks_of(piece * (300_000 // len(piece)) + ">\"'</p>")
+        assert time.perf_counter() - start < 4, piece
+    start = time.perf_counter()
+    html_blocks.blocks_of("<b>" * 60_000 + "</i><p>x" * 60_000)
+    html_blocks.blocks_of("<div>" * 60_000 + "</b></p><b>" * 60_000)
+    assert time.perf_counter() - start < 4
+
+
+def test_tags_hold_quoted_marks():
+    texts = lambda p: [b.text for b in html_blocks.blocks_of(p)]
+    assert texts('<p title="a > b" class=\'x>y\'>one</p>two') == ["one", "two"]
+    assert texts('<p title="a>one<p>two') == ["one", "two"] and texts("1 < 2 <3 <p>x</p <") == ["1 < 2 <3", "x"]
+    assert texts("<p>a<!-- <p>b --><?x <p>c</p><![CDATA[d]]>e") == ["ac", "e"]
+    assert [list(b.path) for b in html_blocks.blocks_of('<div class="a b"><p>x</p></div>y')] == [["div", ".a", ".b", "p"], []]
+
+
+def test_numbers_of_any_form_are_no_letters(spark):
+    docs = spark.createDataFrame([(str(i), t, l) for i, (t, l) in enumerate([("the cat and the dog", "en"), ("der hund und die katze", "de")] * 20 + [("²", "en"), ("½ ½", None), ("①", "de"), ("12", "en"), (None, "en")])], "doc_id string, text string, lang string")
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.identify(docs).collect()}
+    assert [got[str(i)] for i in range(40, 45)] == [("und", 0.0)] * 5 and {got[str(i)][0] for i in range(40)} == {"en", "de"}
+    assert langid.keep_identified(docs).count() == 40
+
+
+def test_ids_of_any_type(spark):
+    docs = spark.createDataFrame([("a", "mail x@y.org"), (None, None), ("a", "")], "doc_id string, text string")
+    for fn in (pii.digest, bpe.round_trip, mpeg_audio.digest):
+        assert sorted(r["doc_id"] or "" for r in fn(docs).collect()) == ["", "a", "a"]
+    pages = docs.selectExpr("doc_id as page_id", "'u' as url", "text as html")
+    assert sorted(r["page_id"] or "" for r in html_blocks.extract(pages).collect()) == ["", "a", "a"]
+
+
+def test_filters_are_intersected_and_lose_nothing(monkeypatch):
+    rng = np.random.default_rng(4)
+    sets = []
+    for size in (3, 40, 41, 200, 230):
+        base = np.unique(rng.integers(0, 2**63, size * 2, dtype=np.uint64) * np.uint64(2))
+        common = np.unique(rng.integers(0, 2**63, size, dtype=np.uint64))
+        for _ in range(12):
+            sets.append(np.unique(np.r_[rng.permutation(base)[: int(size * rng.uniform(1.7, 1.95))], common[: size // 3]]))
+            sets.append(np.unique(np.r_[base[: int(size * 1.9) - rng.integers(0, size // 3)], common]))
+    sets += [np.unique(rng.integers(0, 2**63, 100, dtype=np.uint64)) for _ in range(20)]
+    link = lambda x, y: 100 * len(set(x) & set(y)) >= 80 * len(set(x) | set(y))
+    counted = []
+    whole = ngram_join.shared_counts
+    monkeypatch.setattr(ngram_join, "shared_counts", lambda a, b: counted.append((a, b)) or whole(a, b))
+    for sides in (np.zeros(len(sets), int), np.arange(len(sets)) // 2 % 2, rng.permutation(np.arange(len(sets)) % 2)):
+        left, right, hit = ngram_join.block_hits(sides, sets)
+        want = [[i != j and link(sets[i], sets[j]) for j in right] for i in left]
+        assert hit.tolist() == want and hit.any()
+        assert all(ngram_join.linked(sets[i], sets[j]) == want[x][y] for x, i in enumerate(left[:20]) for y, j in enumerate(right) if i != j)
+        verified, met = counted[-1], counted[0]
+        assert len(counted) == 4 and len(verified[0]) < len(left)  # three orders, then whole sets of fewer classes
+        counted.clear()
+    far = [np.unique(rng.integers(0, 2**63, 100, dtype=np.uint64)) for _ in range(30)]
+    ngram_join.block_hits(np.zeros(30, int), far)
+    assert len(counted) == 1  # the first filter leaves no candidate
