@@ -22,12 +22,16 @@ def edit_distance(a: Column, b: Column) -> Column:
 def within_edits(a: Column, b: Column, tau: int | Column) -> Column:
     """Whether two strings are within ``tau`` edits; the length test comes first.
 
-    With a constant threshold the banded form is used, which gives -1 beyond it.
+    The banded form is used, and equality where the threshold is the constant 0.
     """
-    near = F.abs(F.length(a) - F.length(b)) <= tau
-    if isinstance(tau, int):
-        return near & (a == b if tau == 0 else F.levenshtein(a, b, tau) >= 0)
-    return near & (F.levenshtein(a, b) <= tau)
+    if isinstance(tau, int) and tau == 0:
+        return a == b
+    return (F.abs(F.length(a) - F.length(b)) <= tau) & (banded_edits(a, b, tau) >= 0)
+
+
+def banded_edits(a: Column, b: Column, tau: int | Column) -> Column:
+    """The edit distance up to ``tau`` (a number or a column), -1 beyond; only the band around the diagonal is computed."""
+    return F.levenshtein(a, b, tau) if isinstance(tau, int) else F.call_function("levenshtein", a, b, tau)
 
 
 def plain_grams(s: Column, q: int = 2, pad: bool = True) -> Column:

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from fuzzyplace.functions import minwise, text
 from fuzzyplace.operators.filter_index import FilterIndex, matching_strings
 from fuzzyplace.operators.tree import Tree, strings_of
-from fuzzyplace.sources.storage import small
+from fuzzyplace.sources.storage import small, stored
 
 ANSWER = ["qid", "pid", "txt", "edits"]
 
@@ -46,8 +46,10 @@ def meets_box(axes: list[str]) -> Column:
 
 
 def _verified(found: DataFrame) -> DataFrame:
-    near = text.within_edits(F.col("txt"), F.col("pattern"), F.col("tau"))
-    return found.where(near).select("qid", "pid", "txt", F.levenshtein("txt", "pattern").alias("edits")).distinct()
+    """The edit test, which also gives the distance: it is computed once a row, inside its band."""
+    near = F.abs(F.length("txt") - F.length("pattern")) <= F.col("tau")
+    tested = found.where(near).withColumn("edits", text.banded_edits(F.col("txt"), F.col("pattern"), F.col("tau")))
+    return tested.where("edits >= 0").select(ANSWER).distinct()
 
 
 def box_exact(points: DataFrame, queries: DataFrame, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
@@ -73,39 +75,77 @@ def prepare_queries(queries: DataFrame, tree: Tree, sketch: bool = False, gram_s
 
 
 def _descend(tree: Tree, queries: DataFrame, test: Column | None) -> tuple[DataFrame, DataFrame]:
-    """Level by level from the root: leaves that pass, and all nodes read.
+    """Level by level from the root: the leaves that pass (stored), and all nodes read.
 
-    The height is known, so the loop unrolls into one plan.
+    The height is known, so the loop unrolls into one plan; the leaves of a batch are written, so that their count
+    can be checked and the points be read by them.
     """
-    frontier, reads = None, None
+    frontier, reads = small(queries), None
     carried = [c for c in ("sig", "grams") if c in tree.nodes.columns]
     for k in range(tree.height - 1, -1, -1):
         nodes = tree.level(k).select("node_id", "parent_id", *(F.col(f"{a}_{s}").alias(f"n_{a}_{s}") for a in tree.axes for s in ("lo", "hi")), *(F.col(c).alias(f"n_{c}") for c in carried))
-        met = queries.join(nodes) if frontier is None else frontier.join(nodes, F.col("at") == F.col("parent_id"))
+        met = frontier.join(nodes) if k == tree.height - 1 else frontier.join(nodes, F.col("at") == F.col("parent_id"))
         passed = met.where(meets_box(tree.axes) if test is None else meets_box(tree.axes) & test)
         frontier = passed.select(*queries.columns, F.col("node_id").alias("at"))
+        if k == 0:
+            frontier = stored(frontier, "leaves")
         seen = frontier.select("qid", F.lit(k).alias("level"), F.col("at").alias("node_id"))
         reads = seen if reads is None else reads.unionByName(seen)
     return frontier, reads
 
 
-def _finish(tree: Tree, leaves: DataFrame, reads: DataFrame, q: int, grams: bool) -> PlanRun:
-    rows = leaves.join(strings_of(tree.points), F.col("at") == F.col("leaf_id"))
+def _leaf_test(tree: Tree, leaf_filter: str) -> Column | None:
+    """The test of points before the edit test: shared grams counted exactly, or estimated from signatures."""
+    if leaf_filter == "exact":
+        return text.passes_gram_filter(text.qgrams(F.col("txt"), tree.q), F.col("grams"), F.length("txt"), F.length("pattern"), F.col("tau"), tree.q)
+    if leaf_filter == "sketch":
+        return minwise.may_match(minwise.est_intersection(F.col("nq"), F.col("psig"), F.col("qsig")), F.col("bound"))
+    return None
+
+
+def _finish(tree: Tree, leaves: DataFrame, reads: DataFrame, leaf_filter: str = "none", verify: str = "inline") -> PlanRun:
+    rows = strings_of(tree.points_of(leaves))
     inside = rows.where(in_box(tree.axes))
-    checked = inside.where(text.passes_gram_filter(text.qgrams(F.col("txt"), q), F.col("grams"), F.length("txt"), F.length("pattern"), F.col("tau"), q)) if grams else inside
+    if verify == "post":
+        # The range's answer stands by itself before any string is looked at.
+        inside = stored(inside, "in_box")
+    test = _leaf_test(tree, leaf_filter)
+    checked = inside if test is None else inside.where(test)
     return PlanRun(_verified(checked), {"leaves": leaves, "points": rows, "in_box": inside, "edit_calls": checked}, reads)
 
 
-def box_spatial_first(tree: Tree, queries: DataFrame) -> PlanRun:
-    """Baseline: the tree by boxes alone, the edit test on what it finds."""
+def box_spatial_first(tree: Tree, queries: DataFrame, verify: str = "inline") -> PlanRun:
+    """Baseline: the tree by boxes alone, the edit test on what it finds.
+
+    The test runs as points are met (``inline``), or on the stored answer of the range (``post``).
+    """
     leaves, reads = _descend(tree, queries, None)
-    return _finish(tree, leaves, reads, tree.q, grams=False)
+    return _finish(tree, leaves, reads, verify=verify)
 
 
 def box_range(tree: Tree, queries: DataFrame) -> DataFrame:
     """(qid, pid): the plain spatial range, no text."""
     leaves, _ = _descend(tree, queries, None)
-    return leaves.join(tree.points, F.col("at") == F.col("leaf_id")).where(in_box(tree.axes)).select("qid", "pid").distinct()
+    return tree.points_of(leaves).where(in_box(tree.axes)).select("qid", "pid").distinct()
+
+
+def box_same_string(points: DataFrame, queries: DataFrame, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
+    """The points in the box whose string is the pattern: with no edits allowed the text test is a key."""
+    met = strings_of(points).join(small(queries), (F.col("txt") == F.col("pattern")) & in_box(list(axes)))
+    return met.select("qid", "pid", "txt", F.lit(0).alias("edits")).distinct()
+
+
+def box_substring(points: DataFrame, queries: DataFrame, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
+    """(qid, pid, txt): the points in the box with a part of their string within tau edits of the pattern.
+
+    An addition of ours. Parts shorter or longer than the pattern by more than tau cannot match.
+    """
+    met = strings_of(points).join(small(queries), in_box(list(axes)))
+    size, tau = F.length("pattern"), F.col("tau")
+    widths = F.sequence(F.greatest(size - tau, F.lit(0)), size + tau)
+    starts = F.sequence(F.lit(1), F.greatest(F.length("txt"), F.lit(1)))
+    hit = F.exists(starts, lambda i: F.exists(widths, lambda w: text.banded_edits(F.substr("txt", i, w), F.col("pattern"), tau) >= 0))
+    return met.where(hit).select("qid", "pid", "txt").distinct()
 
 
 def box_string_first(index: FilterIndex, points: DataFrame, queries: DataFrame, axes: tuple[str, ...] = ("x", "y"), mode: str = "count") -> PlanRun:
@@ -119,18 +159,19 @@ def box_sketch(tree: Tree, queries: DataFrame, undefined: str = "keep", leaf_fil
     """The sketch tree: boxes and estimated shared grams prune nodes together.
 
     ``undefined`` says what happens where a node's signature gives no estimate; ``leaf_filter``
-    tests the points' grams exactly, or leaves that to the edit test ('none').
+    tests the points' grams exactly, by their signatures ('sketch', for trees with ``point_sigs``: cheaper on long
+    strings, and lossy), or leaves that to the edit test ('none').
     """
     estimate = minwise.est_intersection(F.col("nq"), F.col("n_sig"), F.col("qsig"))
     leaves, reads = _descend(tree, prepare_queries(queries, tree, sketch=True), minwise.may_match(estimate, F.col("bound"), undefined))
-    return _finish(tree, leaves, reads, tree.q, grams=leaf_filter == "exact")
+    return _finish(tree, leaves, reads, leaf_filter)
 
 
 def box_gramset(tree: Tree, queries: DataFrame) -> PlanRun:
     """The same tree with whole gram sets: no estimate, no miss."""
     shared = text.shared_grams(F.col("n_grams"), F.col("grams"))
     leaves, reads = _descend(tree, prepare_queries(queries, tree, gram_sets=True), (F.col("bound") <= 0) | (shared >= F.col("bound")))
-    return _finish(tree, leaves, reads, tree.q, grams=True)
+    return _finish(tree, leaves, reads, "exact")
 
 
 def nearest(points: DataFrame, centers: DataFrame, k: int = 1, widths: tuple[float, ...] = (250.0, 1000.0, 4000.0)) -> DataFrame:

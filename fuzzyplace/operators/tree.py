@@ -5,7 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 from math import floor
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from fuzzyplace.functions import minwise, text
@@ -21,11 +21,17 @@ def capacity(dims: int = 2, ell: int = 0, page: int = PAGE, fill: float = FILL)
     return floor(page * fill / (16 * dims + 8 + 4 * ell))
 
 
+#: Points that a folder of a tree's points holds at least, and folders at most.
+PART_POINTS, POINT_PARTS = 16_384, 16_384
+
+
 @dataclass
 class Tree:
     """``nodes`` (level, node_id, parent_id, <axis>_lo, <axis>_hi, n [, sig] [, grams]); ``points`` with leaf_id.
 
-    Level 0 holds the leaves; the root is the only node of level ``height - 1``.
+    Level 0 holds the leaves; the root is the only node of level ``height - 1``. Points lie in folders by
+    ``part``, each of ``leaves_per_part`` neighbouring leaves, sorted by leaf; ``psig`` is their own
+    signature if they were built with it.
     """
 
     nodes: DataFrame
@@ -35,60 +41,85 @@ class Tree:
     fanout: int
     q: int
     family: minwise.HashFamily | None = None
+    leaves_per_part: int = 1
 
     def level(self, k: int) -> DataFrame:
         return self.nodes.where(F.col("level") == k)
 
+    def points_of(self, leaves: DataFrame) -> DataFrame:
+        """The frame (at, ...) joined to the points of its leaves: only the folders of these leaves are read.
+
+        ``leaves`` is a stored answer to a descent: a batch's leaves, broadcast if they are few.
+        """
+        met = small(leaves.where("at >= 0").withColumn("part", part_of(F.col("at"), self.leaves_per_part)))
+        return met.join(self.points, (met["part"] == self.points["part"]) & (met["at"] == self.points["leaf_id"])).drop(met["part"])
+
+
+def part_of(leaf: Column, leaves_per_part: int) -> Column:
+    return F.floor(leaf / leaves_per_part).cast("int")
+
 
 def strings_of(points: DataFrame) -> DataFrame:
     """Points with one string each: several strings of a point (``txts``) become rows."""
     return points.withColumn("txt", F.explode("txts")).drop("txts") if "txts" in points.columns else points
 
 
-def build_tree(points: DataFrame, fanout: int = 71, axes: tuple[str, ...] = ("x", "y"), packing: str = "str", q: int = 2, family: minwise.HashFamily | None = None, gram_sets: bool = False) -> Tree:
+def place_points(points: DataFrame, leaves_per_part: int) -> DataFrame:
+    """Points written by leaf: folders by part, files sorted by leaf, so that scans of some leaves read little."""
+    parted = points.withColumn("part", part_of(F.col("leaf_id"), leaves_per_part))
+    return stored(parted.repartitionByRange("leaf_id").sortWithinPartitions("part", "leaf_id"), "points", by="part")
+
+
+def build_tree(
+    points: DataFrame, fanout: int = 71, axes: tuple[str, ...] = ("x", "y"), packing: str = "str", q: int = 2, family: minwise.HashFamily | None = None, gram_sets: bool = False, point_sigs: bool = False
+) -> Tree:
     """Pack points into leaves and group nodes upward to one root.
 
-    With a hash family every node carries the signature of the grams beneath it; with
-    ``gram_sets`` it carries these grams themselves.
+    With a hash family every node carries the signature of the grams beneath it, with ``point_sigs`` the points
+    theirs too; with ``gram_sets`` nodes carry these grams themselves. Node ids follow the
+    packing, so a node's ancestor k levels up is its id over the fan-out to the k: all levels are aggregates
+    of the leaves, written in one pass.
     """
     axes = list(axes)
     whole = points.where(" and ".join(f"{a} is not null" for a in axes))
-    packed, _ = PACKINGS[packing](whole, axes, fanout)
-    packed = stored(packed, "points")
+    packed, total = PACKINGS[packing](whole, axes, fanout)
+    if point_sigs:
+        own = text.qgrams(F.col("txt"), q) if "txt" in packed.columns else F.array_distinct(F.flatten(F.transform("txts", lambda t: text.qgrams(t, q))))
+        packed = packed.withColumn("psig", minwise.minwise(F.transform(own, minwise.gram_hash), family))
+    # Ids run along the packing order with few gaps: slabs are of whole leaves but the last of each axis.
+    per_part = max(-(-PART_POINTS // fanout), -(-2 * total // fanout // POINT_PARTS))
+    packed = place_points(packed, per_part)
     boxes = [f(F.col(c)).alias(f"{a}_{side}") for a in axes for f, side, c in ((F.min, "lo", a), (F.max, "hi", a))]
-    level = packed.groupBy("leaf_id").agg(*boxes, F.count(F.lit(1)).alias("n")).withColumnRenamed("leaf_id", "node_id")
+    leaves = packed.groupBy("leaf_id").agg(*boxes, F.count(F.lit(1)).alias("n")).withColumnRenamed("leaf_id", "node_id")
     carried: list[str] = []
+    grams = None
     if family or gram_sets:
-        grams = strings_of(packed).where("txt is not null").select("leaf_id", "txt").distinct().select("leaf_id", F.explode(text.qgrams(F.col("txt"), q)).alias("gram")).distinct()
-        if family:
-            signed = grams.select("leaf_id", minwise.gram_hash(F.col("gram")).alias("x")).groupBy("leaf_id").agg(*minwise.slot_minima(F.col("x"), family))
-            level = level.join(signed.select(F.col("leaf_id").alias("node_id"), minwise.as_signature(family.ell)), "node_id", "left")
-            carried.append("sig")
-        if gram_sets:
-            level = level.join(grams.groupBy(F.col("leaf_id").alias("node_id")).agg(F.sort_array(F.collect_set("gram")).alias("grams")), "node_id", "left")
-            carried.append("grams")
+        grams = strings_of(packed).where("txt is not null").select("leaf_id", "txt").distinct().select(F.col("leaf_id").alias("node_id"), F.explode(text.qgrams(F.col("txt"), q)).alias("gram")).distinct()
+        grams = stored(grams, "grams")
+    if family:
+        # Each distinct gram is hashed once.
+        known = small(stored(grams.select("gram").distinct().withColumn("x", minwise.gram_hash(F.col("gram"))), "hashes"))
+        signed = grams.join(known, "gram").groupBy("node_id").agg(*minwise.slot_minima(F.col("x"), family))
+        leaves = leaves.join(signed.select("node_id", minwise.as_signature(family.ell)), "node_id", "left")
+        carried.append("sig")
+    leaves = stored(leaves, "leaves")
+    top, height = leaves.agg(F.max("node_id")).first()[0] or 0, 1
+    while top >= fanout ** (height - 1) and top > 0:
+        height += 1
+    levels = F.explode(F.sequence(F.lit(0), F.lit(height - 1)))
+    above = lambda frame: frame.withColumn("level", levels).withColumn("node_id", F.floor(F.col("node_id") / F.pow(F.lit(fanout), F.col("level"))))
     up = [F.min(f"{a}_lo").alias(f"{a}_lo") for a in axes] + [F.max(f"{a}_hi").alias(f"{a}_hi") for a in axes] + [F.sum("n").alias("n")]
+    nodes = above(leaves).groupBy("level", "node_id").agg(*up, *(minwise.merged_minima(F.col("sig"), family.ell) if family else []))
+    if family:
+        # A node without strings has no minimum in any slot.
+        nodes = nodes.withColumn("sig", F.when(F.col("s0").isNotNull(), minwise.as_signature(family.ell)))
+    if gram_sets:
+        sets = above(grams).select("level", "node_id", "gram").distinct().groupBy("level", "node_id").agg(F.sort_array(F.collect_list("gram")).alias("grams"))
+        nodes = nodes.join(sets, ["level", "node_id"], "left")
+        carried.append("grams")
     columns = ["level", "node_id", "parent_id", *(f"{a}_{s}" for a in axes for s in ("lo", "hi")), "n", *carried]
-    levels, height = [], 0
-    level = stored(level, "nodes")
-    while True:
-        levels.append(level.withColumns({"level": F.lit(height), "parent_id": F.floor(F.col("node_id") / fanout)}).select(columns))
-        height += 1
-        # Ids run along the packing order with few gaps, so the largest id bounds the width above.
-        top = level.agg(F.max("node_id")).first()[0] or 0
-        if top == 0:
-            break
-        grouped = level.groupBy(F.floor(F.col("node_id") / fanout).alias("node_id"))
-        above = grouped.agg(*up)
-        if family:
-            above = above.join(grouped.agg(*minwise.merged_minima(F.col("sig"), family.ell)).select("node_id", minwise.as_signature(family.ell)), "node_id")
-        if gram_sets:
-            above = above.join(grouped.agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("grams")))).alias("grams")), "node_id")
-        level = stored(above, "nodes")
-    nodes = levels[0]
-    for other in levels[1:]:
-        nodes = nodes.unionByName(other)
-    return Tree(nodes, packed, axes, height, fanout, q, family)
+    nodes = nodes.withColumn("parent_id", F.floor(F.col("node_id") / fanout)).select(columns)
+    return Tree(stored(nodes, "nodes", by="level"), packed, axes, height, fanout, q, family, per_part)
 
 
 def apply_updates(tree: Tree, inserts: DataFrame, deletes: DataFrame) -> Tree:
@@ -103,7 +134,11 @@ def apply_updates(tree: Tree, inserts: DataFrame, deletes: DataFrame) -> Tree:
         box = box + F.greatest(F.lit(0.0), F.col(f"{a}_lo") - F.col(a)) + F.greatest(F.lit(0.0), F.col(a) - F.col(f"{a}_hi"))
     slim = small(leaves.select("node_id", *(f"{a}_{s}" for a in tree.axes for s in ("lo", "hi"))))
     placed = inserts.join(slim).groupBy(*inserts.columns).agg(F.min_by("node_id", F.struct(box, "node_id")).alias("leaf_id"))
-    points = stored(tree.points.join(deletes.select("pid"), "pid", "left_anti").unionByName(placed.select(tree.points.columns)), "points")
+    fresh = placed
+    if "psig" in tree.points.columns:
+        fresh = fresh.withColumn("psig", minwise.minwise(F.transform(text.qgrams(F.col("txt"), tree.q), minwise.gram_hash), tree.family))
+    kept = tree.points.join(deletes.select("pid"), "pid", "left_anti").drop("part")
+    points = place_points(kept.unionByName(fresh.select(kept.columns)), tree.leaves_per_part)
     added = strings_of(placed)
     grown = added.groupBy(F.col("leaf_id").alias("node_id")).agg(*[f(a).alias(f"g_{a}_{s}") for a in tree.axes for f, s in ((F.min, "lo"), (F.max, "hi"))])
     if tree.family:
@@ -126,4 +161,4 @@ def apply_updates(tree: Tree, inserts: DataFrame, deletes: DataFrame) -> Tree:
     nodes = levels[0]
     for other in levels[1:]:
         nodes = nodes.unionByName(other)
-    return Tree(stored(nodes, "nodes"), points, tree.axes, tree.height, tree.fanout, tree.q, tree.family)
+    return Tree(stored(nodes, "nodes", by="level"), points, tree.axes, tree.height, tree.fanout, tree.q, tree.family, tree.leaves_per_part)

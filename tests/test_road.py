@@ -96,3 +96,63 @@ def test_landmark_strategies(spark, world):
     plain, better = network.planar_landmarks(net, places, 4), network.planar_landmarks(net, places, 4, optimise=True)
     assert len(set(plain)) == len(set(better)) == 4
     assert len(set(network.pick_landmarks(net, 4, "random"))) == 4 and len(set(network.pick_landmarks(net, 4))) == 4
+
+
+def test_cell_engine_and_ground_truth(world):
+    net, pts, qs, truth, _ = world
+    cells = network.partition_cells(net, pts, 5)
+    for radius in ("radius", None):
+        want = sorted(map(tuple, network.distances_within(net, qs, radius, engine="broadcast").collect()))
+        for engine in ("cells", "frontier"):
+            assert sorted(map(tuple, network.distances_within(net, qs, radius, engine=engine, cells=cells).collect())) == want
+    assert {(r["qid"], r["pid"], r["dist"]) for r in network.road_exact(net, pts, qs).collect()} == truth
+    assert {(r["qid"], r["pid"], r["dist"]) for r in network.road_spatial_first(net, pts, qs, verify="post").answer.collect()} == truth
+    with pytest.raises(ValueError):
+        network.distances_within(net, qs, engine="cells")
+
+
+def test_hulls_keep_every_cell_in_range(world, monkeypatch):
+    net, pts, qs, truth, _ = world
+    road = network.build_road_index(net, pts, m=6, landmarks=3)
+    reach = network.distances_within(net, qs)
+    search = {(r["qid"], r["cell"]) for r in network.cells_in_range(road, qs, reach).collect()}
+    hull = {(r["qid"], r["cell"]) for r in network.cells_in_range(road, qs).collect()}
+    assert search <= hull and len(hull) < 8 * 6
+    want = {(q, p) for q, p, _ in truth}
+    for mode, verify in (("search", "reuse"), ("search", "multi_target"), ("hull", "reuse")):
+        assert {(r["qid"], r["pid"]) for r in network.road_filtered(road, qs, verify=verify, mode=mode).answer.collect()} == want
+    monkeypatch.setattr(network, "BROADCAST_EDGES", 0)  # no copy of the network anywhere
+    assert {(r["qid"], r["pid"]) for r in network.road_filtered(road, qs, mode="search").answer.collect()} == want
+
+
+def test_pursuit_is_exact_and_expands_less(world):
+    net, pts, qs, _, dist = world
+    road = network.build_road_index(net, pts, m=5, landmarks=4)
+    targets = road.points.crossJoin(qs.select("qid")).where("pid % 7 = 1").select("qid", "pid", "n1", "n2", "len", "off", "lm")
+    radius = {r["qid"]: r["radius"] for r in qs.collect()}
+    want = {(q, p): d if d is not None and d <= radius[q] else None for (q, p), d in dist.items() if p % 7 == 1}
+    expanded = []
+    for pursued in (1, 3, 1000):
+        got = network.pursue_targets(road, qs, targets, pursued).collect()
+        assert {(r["qid"], r["pid"]): r["dist"] for r in got} == want
+        expanded.append({q: max(r["expanded"] for r in got if r["qid"] == q) for q in radius})
+    whole = {q: 0 for q in radius} | {r["qid"]: r["count"] for r in network.distances_within(net, qs).groupBy("qid").count().collect()}
+    assert all(expanded[2][q] <= whole[q] for q in radius) and sum(expanded[0].values()) < sum(whole.values())
+
+
+def test_points_are_attached_by_rank(spark, world):
+    net, *_ = world
+    a, b, w = net.edges.orderBy("edge_no").select("n1", "n2", "len").first()
+    raw = spark.createDataFrame([(7, a, b, 3, "x"), (8, b, a, w - 1, "y"), (9, a, b, w + 5, "far"), (10, 900, 901, 0, "none"), (6, a, b, 3, "z")], "oid long, n1 long, n2 long, off long, txt string")
+    placed = network.attach_points(net, raw)
+    assert [(r["pid"], r["off"], r["oid"]) for r in placed.orderBy("pid").collect()] == [(0, 1, 8), (1, 3, 6), (2, 3, 7)]
+    group = network.point_groups(placed).first()
+    assert [(m["off"], m["pid"]) for m in group["members"]] == [(1, 0), (3, 1), (3, 2)] and group["len"] == w
+
+
+def test_planar_strategies_serve_the_plan(spark, world):
+    net, pts, qs, truth, _ = world
+    places = spark.createDataFrame([(i, float(i % 6), float(i // 6)) for i in range(25)], "id long, x double, y double")
+    for strategy in ("planar", "planar_opt"):
+        road = network.build_road_index(net, pts, m=5, strategy=strategy, places=places)
+        assert len(road.marks) == 4 and {(r["qid"], r["pid"]) for r in network.road_filtered(road, qs).answer.collect()} == {(q, p) for q, p, _ in truth}
