@@ -46,15 +46,16 @@ def optimal_boundaries(lengths: list[int], counts: list[int], buckets: int) -> l
     for length, count in zip(lengths, counts, strict=True):
         below.append(below[-1] + count)
         total.append(total[-1] + length * count)
-    best = [0.0] + [float("inf")] * n
+    # Whole numbers of any size, so the costs stay exact; None is out of reach.
+    best: list[int | None] = [0] + [None] * n
     choices = []
     for _ in range(buckets):
         # lines: value at x is icpt - below_i * x, with below_i ascending, asked at ascending x
-        hull: deque[tuple[int, float, int]] = deque()
-        layer, chosen = [float("inf")] * (n + 1), [0] * (n + 1)
+        hull: deque[tuple[int, int, int]] = deque()
+        layer, chosen = [None] * (n + 1), [0] * (n + 1)
         for j in range(1, n + 1):
             i = j - 1
-            if best[i] < float("inf"):
+            if best[i] is not None:
                 slope, icpt = -below[i], best[i] + total[i]
                 while len(hull) > 1:
                     (s1, c1, _), (s2, c2, _) = hull[-2], hull[-1]
@@ -91,7 +92,8 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length
     bucket and ``batch``; ``slot`` is the place in it.
     """
     length = byte_length(F.col(text_col)) if length_col is None else F.greatest(F.coalesce(F.col(length_col).cast("long"), F.lit(1)), F.lit(1))
-    sized = stored(docs.select(F.col(id_col).alias("id"), length.alias("n_tokens")), "lengths")
+    # The table keeps a number for each row, by which rows are dealt and equal ones told apart.
+    sized = stored(docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), length.alias("n_tokens")), "lengths")
     aligned = (F.ceil(F.col("n_tokens") / align) * align).cast("long")
     sized = sized.withColumn("aligned", aligned)
     histogram = sized.groupBy(F.least("aligned", F.lit(budget - budget % align + align)).alias("aligned")).count().orderBy("aligned").collect()
@@ -104,11 +106,11 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length
     solo = F.col("aligned") > budget
     # Outside the buckets each document is as wide as it is; the bounds are a literal of at most `buckets` values.
     bound = F.element_at(F.array(*[F.lit(b).cast("long") for b in bounds] or [F.lit(0).cast("long")]), F.least(F.col("bucket") + 1, F.lit(max(1, len(bounds)))))
-    dealt = sized.select("id", "n_tokens", "aligned", F.when(solo, -1).otherwise(above).alias("bucket"), F.pmod(F.xxhash64("id", "n_tokens"), F.lit(shards)).alias("shard"))
+    dealt = sized.select("row", "id", "n_tokens", "aligned", F.when(solo, -1).otherwise(above).alias("bucket"), F.pmod(F.xxhash64("row"), F.lit(shards)).alias("shard"))
     counts = dealt.groupBy("bucket", "shard").agg(F.count(F.lit(1)).alias("held"))
     before = Window.partitionBy("bucket").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("bucket", "shard", F.coalesce(F.sum("held").over(before), F.lit(0)).alias("offset"))
-    ranked = dealt.withColumn("rank", F.row_number().over(Window.partitionBy("bucket", "shard").orderBy("id", "n_tokens")) - 1)
+    ranked = dealt.withColumn("rank", F.row_number().over(Window.partitionBy("bucket", "shard").orderBy("id", "n_tokens", "row")) - 1)
     placed = ranked.join(offsets, ["bucket", "shard"]).withColumn("rank", F.col("rank") + F.col("offset"))
     placed = placed.withColumn("bucket_len", F.when(F.col("bucket") < 0, F.col("aligned")).otherwise(bound))
     room = F.greatest(F.floor(F.lit(budget) / F.col("bucket_len")), F.lit(1)).cast("long")

@@ -271,3 +271,10 @@ def test_pipeline(spark):
     for _, stage in corpus_pipeline.STAGES[:-1]:
         step = stage(spark, step, SF)
         assert step.columns == docs.columns
+
+
+def test_padding_stays_exact_in_huge_counts():
+    lengths, counts = [8, 16, 24, 65_536], [10**17, 1, 10**17, 3]
+    got = packing.optimal_boundaries(lengths, counts, 3)
+    cost = lambda bounds: sum(c * (min(b for b in bounds if b >= n) - n) for n, c in zip(lengths, counts, strict=True))
+    assert cost(got) == min(cost([*c, 65_536]) for c in itertools.combinations(lengths[:-1], 2)) == 8
