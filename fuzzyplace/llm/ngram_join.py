@@ -47,7 +47,7 @@ PERCENT = 80
 #: Percent of a set by which the hash-order prefix is longer than it must be.
 SLACK = 10
 #: Tokens, with so many added for each set, that a block of sets may hold.
-BLOCK_WEIGHT, SET_WEIGHT = 128_000, 250
+BLOCK_WEIGHT, SET_WEIGHT = 128_000, 600
 #: Parts that a key of many classes is dealt to.
 SALTS = 32
 #: Doublings of the way from a class to the home under which it is dealt to blocks.
@@ -293,6 +293,8 @@ def _whole_sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str)
 def _homes(rare: DataFrame) -> DataFrame:
     """(doc, n, home): of each class, the one that it shares most rare tokens with, or itself."""
     pivots = rare.groupBy("token").agg(F.min("doc").alias("pivot"), F.count(F.lit(1)).alias("df")).where("df > 1").select("token", "pivot")
+    # As a table the pivots are a side of their own, so that a token of many classes can be split in the join.
+    pivots = stored(pivots, "pivots")
     votes = rare.join(pivots, "token").groupBy("doc", "n", "pivot").agg(F.count(F.lit(1)).alias("votes"))
     best = F.max(F.when(F.col("pivot") != F.col("doc"), F.struct("votes", (-F.col("pivot")).alias("pivot"))))
     homes = votes.groupBy("doc", "n").agg(best.alias("best"))
