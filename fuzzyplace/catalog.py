@@ -83,16 +83,6 @@ STRINGS = "SELECT DISTINCT p_name AS s FROM part"
 # ---------------------------------------------------------------- text
 
 
-@query("""SELECT a.p_partkey AS a, b.p_partkey AS b, levenshtein(a.p_name, b.p_name)::INTEGER AS edits FROM part a JOIN part b
-    ON b.p_partkey BETWEEN a.p_partkey + 1 AND a.p_partkey + 20 AND abs(length(a.p_name) - length(b.p_name)) <= 3 AND levenshtein(a.p_name, b.p_name) <= 3""")
-def edit_pairs(spark, sf):
-    """Pairs of parts at most 20 numbers apart whose names are within 3 edits."""
-    part = build(spark, sf, "select p_partkey, p_name from part")
-    a = part.select(F.explode(F.sequence(F.col("p_partkey") + 1, F.col("p_partkey") + 20)).alias("b"), F.col("p_partkey").alias("a"), F.col("p_name").alias("s"))
-    met = a.join(part.select(F.col("p_partkey").alias("b"), F.col("p_name").alias("t")), "b")
-    return met.where(text.within_edits(F.col("s"), F.col("t"), 3)).select("a", "b", text.edit_distance(F.col("s"), F.col("t")).alias("edits"))
-
-
 @query(f"SELECT s, unnest({_counted('g')}) AS gram FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))")
 def gram_sets(spark, sf):
     """The counted 2-grams of every part name."""
@@ -106,67 +96,61 @@ def gram_counts(spark, sf):
     return grams.groupBy("gram").agg(F.count(F.lit(1)).alias("strings"))
 
 
-_PAIRS = f"""SELECT a.s AS a, b.s AS b, len(list_intersect(a.g, b.g))::INTEGER AS shared, greatest(length(a.s), length(b.s)) AS longer, levenshtein(a.s, b.s) AS edits
+_PAIRS = f"""SELECT a.s AS a, b.s AS b, len(list_intersect(a.g, b.g))::INTEGER AS shared, greatest(length(a.s), length(b.s)) AS longer, abs(length(a.s) - length(b.s)) AS apart, levenshtein(a.s, b.s)::INTEGER AS edits
     FROM (SELECT s, {_counted('g')} AS g FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))) a
-    JOIN (SELECT s, {_counted('g')} AS g FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))) b ON a.s < b.s AND substr(a.s, 1, 3) = substr(b.s, 1, 3)"""
-
+    JOIN (SELECT s, {_counted('g')} AS g FROM (SELECT s, {_grams('s')} AS g FROM ({STRINGS}))) b ON a.s < b.s"""
 
-def _pairs(spark, sf):
-    s = build(spark, sf, "select distinct p_name as s from part").select("s", text.qgrams(F.col("s")).alias("g"), F.substring("s", 1, 3).alias("k"))
-    return s.select("k", F.col("s").alias("a"), F.col("g").alias("ga")).join(s.select("k", F.col("s").alias("b"), F.col("g").alias("gb")), "k").where("a < b")
 
-
-@query(f"SELECT a, b, shared FROM ({_PAIRS}) WHERE shared >= longer - 1 - (2 - 1) * 2 OR longer - 1 - (2 - 1) * 2 <= 0")
-def shared_gram_filter(spark, sf):
-    """Pairs of names with one beginning that pass the gram filter for 2 edits."""
-    p = _pairs(spark, sf)
-    return p.where(text.passes_gram_filter(F.col("ga"), F.col("gb"), F.length("a"), F.length("b"), 2)).select("a", "b", text.shared_grams(F.col("ga"), F.col("gb")).alias("shared"))
+def _names(spark, sf) -> DataFrame:
+    return build(spark, sf, "select distinct p_name as txt from part where p_name is not null")
 
 
-@query(f"""SELECT tau, count(*) FILTER (edits <= tau) AS near, count(*) FILTER (edits <= tau AND shared < longer - 1 - (tau - 1) * 2) AS violations
-    FROM ({_PAIRS}), (SELECT unnest([0, 1, 2, 3])::INTEGER AS tau) GROUP BY tau""")
-def lemma_bound_check(spark, sf):
-    """By threshold: pairs within it, and those that break the gram bound (none)."""
-    p = _pairs(spark, sf).select(text.shared_grams(F.col("ga"), F.col("gb")).alias("shared"), F.length("a").alias("la"), F.length("b").alias("lb"), F.levenshtein("a", "b").alias("edits"))
-    p = p.withColumn("tau", F.explode(F.array(*[F.lit(t) for t in range(4)])))
-    near = F.col("edits") <= F.col("tau")
-    return p.groupBy("tau").agg(F.count(F.when(near, 1)).alias("near"), F.count(F.when(near & (F.col("shared") < text.min_shared_grams(F.col("la"), F.col("lb"), F.col("tau"))), 1)).alias("violations"))
-
-
-def _near_names(spark, sf, tau: int) -> DataFrame:
-    """(a, b, edits) of all distinct part names, a < b, through the filter index."""
-    names = build(spark, sf, "select distinct p_name as txt from part where p_name is not null")
+def _name_candidates(spark, sf, tau: int) -> DataFrame:
+    """Pairs of distinct part names (pattern < txt) that the filter index lets through."""
+    names = _names(spark, sf)
     # Names are asked by row: a hash of the name would let two share one query.
     asked = stored(names.select(F.monotonically_increasing_id().alias("qid"), F.col("txt").alias("pattern"), F.lit(tau).alias("tau")), "asked")
-    found = filter_candidates(build_filter_index(names), asked).where("pattern < txt")
-    return found.where(text.within_edits(F.col("txt"), F.col("pattern"), tau)).select(F.col("pattern").alias("a"), F.col("txt").alias("b"), text.edit_distance(F.col("txt"), F.col("pattern")).alias("edits"))
+    return filter_candidates(build_filter_index(names), asked).where("pattern < txt")
 
 
 def _all_name_pairs(spark, sf, most: int) -> DataFrame:
     """All pairs of distinct part names whose lengths differ by ``most`` at most; no gram, prefix or id is asked."""
-    s = stored(build(spark, sf, "select distinct p_name as s from part where p_name is not null").select("s", text.qgrams(F.col("s")).alias("g"), F.length("s").alias("n")), "names")
+    s = stored(_names(spark, sf).select(F.col("txt").alias("s"), text.qgrams(F.col("txt")).alias("g"), F.length("txt").alias("n")), "names")
     a = s.select(F.col("s").alias("a"), F.col("g").alias("ga"), F.explode(F.sequence(F.col("n") - most, F.col("n") + most)).alias("n"))
     return a.join(s.select("n", F.col("s").alias("b"), F.col("g").alias("gb")), "n").where("a < b")
 
 
-@query()
-def edit_pairs_all(spark, sf):
+@query(f"SELECT a, b, edits FROM ({_PAIRS}) WHERE edits <= 3")
+def edit_pairs(spark, sf):
     """All pairs of distinct part names within 3 edits, wherever their parts stand."""
-    return _near_names(spark, sf, 3)
+    found = _name_candidates(spark, sf, 3).withColumn("edits", text.banded_edits(F.col("txt"), F.col("pattern"), 3))
+    return found.where("edits >= 0").select(F.col("pattern").alias("a"), F.col("txt").alias("b"), "edits")
 
 
-@query()
-def shared_gram_filter_all(spark, sf):
+@query(f"SELECT a, b, edits FROM ({_PAIRS}) WHERE apart <= 3")
+def edit_distances(spark, sf):
+    """The whole edit distance of all pairs of distinct part names with lengths at most 3 apart."""
+    return _all_name_pairs(spark, sf, 3).select("a", "b", text.edit_distance(F.col("a"), F.col("b")).alias("edits"))
+
+
+@query(f"SELECT a, b, shared FROM ({_PAIRS}) WHERE apart <= 2 AND (shared >= longer - 1 - (2 - 1) * 2 OR longer - 1 - (2 - 1) * 2 <= 0)")
+def shared_gram_filter(spark, sf):
     """All pairs of distinct part names that pass the length and gram filters for 2 edits."""
-    names = build(spark, sf, "select distinct p_name as txt from part where p_name is not null")
-    asked = stored(names.select(F.monotonically_increasing_id().alias("qid"), F.col("txt").alias("pattern"), F.lit(2).alias("tau")), "asked")
-    found = filter_candidates(build_filter_index(names), asked).where("pattern < txt")
+    found = _name_candidates(spark, sf, 2)
     kept = found.where(text.passes_gram_filter(text.qgrams(F.col("pattern")), text.qgrams(F.col("txt")), F.length("pattern"), F.length("txt"), 2))
     return kept.select(F.col("pattern").alias("a"), F.col("txt").alias("b"), text.shared_grams(text.qgrams(F.col("pattern")), text.qgrams(F.col("txt"))).alias("shared"))
 
 
-@query()
-def lemma_bound_check_all(spark, sf):
+@query(f"SELECT a, b FROM ({_PAIRS}) WHERE apart <= 1")
+def length_filter(spark, sf):
+    """All pairs of distinct part names that pass the length filter for 1 edit."""
+    pairs = _all_name_pairs(spark, sf, 3)
+    return pairs.where(text.passes_length_filter(F.length("a"), F.length("b"), 1)).select("a", "b")
+
+
+@query(f"""SELECT tau, count(*) FILTER (edits <= tau) AS near, count(*) FILTER (edits <= tau AND shared < longer - 1 - (tau - 1) * 2) AS violations
+    FROM ({_PAIRS}), (SELECT unnest([0, 1, 2, 3])::INTEGER AS tau) GROUP BY tau""")
+def lemma_bound_check(spark, sf):
     """By threshold: all pairs of distinct part names within it, and those that break the gram bound (none)."""
     p = _all_name_pairs(spark, sf, 3).select(text.shared_grams(F.col("ga"), F.col("gb")).alias("shared"), F.length("a").alias("la"), F.length("b").alias("lb"), F.levenshtein("a", "b").alias("edits"))
     p = p.withColumn("tau", F.explode(F.array(*[F.lit(t) for t in range(4)])))
@@ -289,8 +273,9 @@ def box_sketch_prune(spark, sf):
 
 @query(_exact_of("box_towns", tau=0))
 def box_tau0(spark, sf):
+    """No edits allowed: the pattern is a join key."""
     points, batch = _setting(spark, sf, tau=0)
-    return planar.box_spatial_first(build_tree(points, FANOUT), batch).answer
+    return planar.box_same_string(points, batch)
 
 
 for _name in ("box_docs", "box_regional", "box_orders"):
@@ -387,11 +372,16 @@ def tree_node_reads(spark, sf):
 _LEAF_GRAMS = f"SELECT DISTINCT leaf, unnest({_counted('g')}) AS gram FROM (SELECT leaf, {_grams('txt')} AS g FROM (SELECT DISTINCT leaf, txt FROM ({_packed(fixtures.box_docs(DUCK), FANOUT)})))"
 
 
-@query(f"SELECT leaf AS node_id, {_listed('sig')} AS sig FROM ({_signed('leaf', _LEAF_GRAMS)})")
+_NODE_GRAMS = f"""SELECT DISTINCT level, leaf // CASE level WHEN 0 THEN 1 WHEN 1 THEN {FANOUT} WHEN 2 THEN {FANOUT**2} ELSE {FANOUT**3} END AS node_id, gram
+    FROM ({_LEAF_GRAMS}) CROSS JOIN (SELECT unnest([0, 1, 2, 3])::INTEGER AS level)
+    WHERE level = 0 OR (SELECT max(leaf) FROM ({_LEAF_GRAMS})) >= CASE level WHEN 1 THEN 1 WHEN 2 THEN {FANOUT} ELSE {FANOUT**2} END"""
+
+
+@query(f"SELECT level, node_id, {_listed('sig')} AS sig FROM ({_signed('level, node_id', _NODE_GRAMS)})")
 def sketch_tree_nodes(spark, sf):
-    """The signatures of the leaves of the documents' sketch tree."""
+    """The signatures of all nodes of the documents' sketch tree, from the leaves to the root."""
     tree = build_tree(_points(spark, sf, "box_docs"), FANOUT, family=SMALL)
-    return tree.level(0).select("node_id", F.array_join(F.col("sig").cast("array<string>"), ",").alias("sig"))
+    return tree.nodes.select("level", "node_id", F.array_join(F.col("sig").cast("array<string>"), ",").alias("sig"))
 
 
 @query(TOWNS)
@@ -473,26 +463,26 @@ def road_string_first(spark, sf):
     return network.road_string_first(build_filter_index(points), net, points, batch).answer
 
 
-def _five(stages=frozenset({1, 2, 3, 4, 5}), verify="reuse"):
+def _five(stages=frozenset({1, 2, 3, 4, 5}), verify="multi_target", mode="hull"):
     def run(spark, sf):
         net, points, batch = _road(spark, sf)
-        return network.road_filtered(network.build_road_index(net, points, m=25), batch, stages, verify).answer.drop("dist")
+        return network.road_filtered(network.build_road_index(net, points), batch, stages, verify, mode=mode).answer.drop("dist")
 
     return run
 
 
-for _name, _stages, _verify in (
-    ("road_filtered", {1, 2, 3, 4, 5}, "reuse"), ("road_filtered_multi_target", {1, 2, 3, 4, 5}, "multi_target"), ("road_filtered_per_target", {1, 2, 3, 4, 5}, "per_target"),
-    ("road_filtered_1345", {1, 3, 4, 5}, "reuse"), ("road_filtered_1245", {1, 2, 4, 5}, "reuse"), ("road_filtered_145", {1, 4, 5}, "reuse"),
+for _name, _stages, _verify, _mode in (
+    ("road_filtered", {1, 2, 3, 4, 5}, "multi_target", "hull"), ("road_filtered_reuse", {1, 2, 3, 4, 5}, "reuse", "search"), ("road_filtered_multi_target", {1, 2, 3, 4, 5}, "multi_target", "search"),
+    ("road_filtered_per_target", {1, 2, 3, 4, 5}, "per_target", "hull"), ("road_filtered_1345", {1, 3, 4, 5}, "multi_target", "hull"), ("road_filtered_1245", {1, 2, 4, 5}, "multi_target", "hull"), ("road_filtered_145", {1, 4, 5}, "multi_target", "hull"),
 ):
-    QUERIES[_name], ORACLES[_name] = _five(frozenset(_stages), _verify), _road_sql(32, 500, text_test=False)
+    QUERIES[_name], ORACLES[_name] = _five(frozenset(_stages), _verify, _mode), _road_sql(32, 500, text_test=False)
 
 
 @query()
 def road_stage_counts(spark, sf):
     """Rows after each stage of the five-stage plan."""
     net, points, batch = _road(spark, sf)
-    run = network.road_filtered(network.build_road_index(net, points, m=25), batch)
+    run = network.road_filtered(network.build_road_index(net, points), batch)
     out = None
     for name, frame in run.stages.items():
         row = frame.agg(F.lit(name).alias("stage"), F.count(F.lit(1)).alias("rows"))
@@ -517,10 +507,10 @@ def landmark_distances(spark, sf):
 
 # ---------------------------------------------------------------- answer sizes
 
-GRID = 16
+GRID = 100
 ELL = HashFamily(20)
-_GRID_SQL = "SELECT *, (least(greatest(floor(x * 4 / 10000), 0), 3) * 4 + least(greatest(floor(y * 4 / 10000), 0), 3))::BIGINT AS bucket FROM ({0})"
-_TOWNS_SQL, _TOWNS_Q = fixtures.box_towns(DUCK), fixtures.box_queries(DUCK, fixtures.box_towns(DUCK), count=25)
+_GRID_SQL = "SELECT *, (least(greatest(floor(x * 10 / 10000), 0), 9) * 10 + least(greatest(floor(y * 10 / 10000), 0), 9))::BIGINT AS bucket FROM ({0})"
+_TOWNS_SQL, _TOWNS_Q = fixtures.box_towns(DUCK), fixtures.box_queries(DUCK, fixtures.box_towns(DUCK))
 _LM = f"""p AS MATERIALIZED ({_GRID_SQL.format(_TOWNS_SQL)}), q AS MATERIALIZED ({_TOWNS_Q}),
     t AS MATERIALIZED (SELECT txt, unnest({_counted('g')}) AS gram FROM (SELECT txt, {_grams('txt')} AS g FROM (SELECT DISTINCT txt FROM p))),
     lists AS MATERIALIZED (SELECT bucket, pid AS sid, gram FROM p JOIN t USING (txt)),
@@ -539,7 +529,7 @@ _SUM = "SELECT qid, round(coalesce(sum(fraction * rho), 0), 4)::DOUBLE AS estima
 
 
 def _sized(spark, sf):
-    points, batch = _setting(spark, sf, count=25)
+    points, batch = _setting(spark, sf)
     return stored(selectivity.bucket_grid(points, GRID), "points"), batch
 
 

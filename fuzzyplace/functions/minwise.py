@@ -63,12 +63,14 @@ class HashFamily:
 
 
 def minwise(hashes: Column, family: HashFamily) -> Column:
-    """The signature of an array of fingerprints (for single rows; nodes aggregate instead)."""
-    return F.array(*[_slot(hashes, family, k) for k in range(family.ell)])
+    """The signature of an array of fingerprints, NULL of none (for single rows; nodes aggregate instead).
 
-
-def _slot(hashes: Column, family: HashFamily, k: int) -> Column:
-    return F.array_min(F.transform(hashes, lambda x: family.apply(x, k)))
+    One pass over the fingerprints keeps the least values of all slots, so each is computed once.
+    """
+    rows = F.array(*[F.array(*[F.lit(c).cast("long") for c in row]) for row in family.rows])
+    value = lambda r, x: F.aggregate(F.slice(r, 2, family.degree), r[0], lambda v, c: (v * x + c) % PRIME)
+    start = F.array_repeat(F.lit(PRIME).cast("long"), family.ell)
+    return F.when(F.size(hashes) > 0, F.aggregate(hashes, start, lambda least, x: F.zip_with(least, rows, lambda m, r: F.least(m, value(r, x)))))
 
 
 def slot_minima(x: Column, family: HashFamily) -> list[Column]:

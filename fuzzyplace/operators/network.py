@@ -18,6 +18,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from fuzzyplace.functions import text
+from fuzzyplace.operators import selectivity
 from fuzzyplace.operators.filter_index import FilterIndex, build_filter_index, filter_candidates, matching_strings
 from fuzzyplace.operators.packing import global_rank
 from fuzzyplace.operators.planar import PlanRun
@@ -497,9 +498,9 @@ class RoadIndex:
     marks: list[int] = field(default_factory=list)
 
 
-def build_road_index(net: Network, points: DataFrame, m: int = 100, landmarks: int = 4, strategy: str = "farthest", q: int = 2, places: DataFrame | None = None) -> RoadIndex:
+def build_road_index(net: Network, points: DataFrame, m: int = 100, landmarks: int = 4, strategy: str = "farthest", q: int = 2, places: DataFrame | None = None, seeds: DataFrame | None = None) -> RoadIndex:
     """Cells, landmark distances and the string filter index; ``places`` (id, x, y) are for the planar strategies."""
-    cells = stored(partition_cells(net, points, m), "cells")
+    cells = stored(partition_cells(net, points, m, seeds), "cells")
     marks = pick_landmarks(net, landmarks, strategy, places)
     rdist = stored(landmark_distances(net, marks), "landmarks")
     placed = stored(place_landmarks(points.join(cells, ["n1", "n2"]), rdist).repartition("cell"), "points")
@@ -625,6 +626,18 @@ def road_filtered(road: RoadIndex, queries: DataFrame, stages: frozenset[int] =
     return PlanRun(sure.unionByName(found), held)
 
 
+def road_estimate(road: RoadIndex, sketch: DataFrame, sizes: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, estimate): text estimates summed over the cells that may be in range. An addition of ours, and an upper view: cells count whole.
+
+    ``sketch`` and ``sizes`` have a bucket for each cell.
+    """
+    asked = queries.withColumn("qid", F.col("qid").cast("long"))
+    rho = selectivity.lm_estimate(sketch, asked, sizes)
+    cells = cells_in_range(road, queries).withColumnRenamed("cell", "bucket")
+    found = rho.join(cells, ["qid", "bucket"]).groupBy("qid").agg(F.sum("rho").alias("estimate"))
+    return asked.select("qid").join(found, "qid", "left").na.fill(0.0, ["estimate"])
+
+
 def road_space(road: RoadIndex) -> DataFrame:
     """Values that the plan keeps against those that the plain expansion keeps, and their ratio.
 

@@ -70,8 +70,9 @@ def prepare_queries(queries: DataFrame, tree: Tree, sketch: bool = False, gram_s
         out = out.withColumn("grams", text.qgrams(F.col("pattern"), tree.q))
         out = out.withColumn("nq", F.size("grams")).withColumn("bound", F.length("pattern") - 1 - (F.col("tau") - 1) * tree.q)
     if sketch:
-        out = out.withColumn("hashes", F.transform("grams", minwise.gram_hash)).withColumn("qsig", minwise.minwise(F.col("hashes"), tree.family)).drop("hashes")
-    return out
+        out = out.withColumn("qsig", minwise.minwise(F.transform("grams", minwise.gram_hash), tree.family))
+    # Written once, so that no join computes grams or signatures again.
+    return stored(out, "asked") if sketch or gram_sets else out
 
 
 def _descend(tree: Tree, queries: DataFrame, test: Column | None) -> tuple[DataFrame, DataFrame]:
@@ -155,23 +156,23 @@ def box_string_first(index: FilterIndex, points: DataFrame, queries: DataFrame,
     return PlanRun(rows.where(in_box(list(axes))).select(ANSWER).distinct(), {"strings": strings, "points": rows})
 
 
-def box_sketch(tree: Tree, queries: DataFrame, undefined: str = "keep", leaf_filter: str = "exact") -> PlanRun:
+def box_sketch(tree: Tree, queries: DataFrame, undefined: str = "keep", leaf_filter: str = "none") -> PlanRun:
     """The sketch tree: boxes and estimated shared grams prune nodes together.
 
     ``undefined`` says what happens where a node's signature gives no estimate; ``leaf_filter``
-    tests the points' grams exactly, by their signatures ('sketch', for trees with ``point_sigs``: cheaper on long
-    strings, and lossy), or leaves that to the edit test ('none').
+    tests the points' grams ('exact'), or their signatures ('sketch', for trees with ``point_sigs``: lossy, for long
+    strings), before the edit test; on short strings the edit test in its band is the cheaper one by itself ('none').
     """
     estimate = minwise.est_intersection(F.col("nq"), F.col("n_sig"), F.col("qsig"))
     leaves, reads = _descend(tree, prepare_queries(queries, tree, sketch=True), minwise.may_match(estimate, F.col("bound"), undefined))
     return _finish(tree, leaves, reads, leaf_filter)
 
 
-def box_gramset(tree: Tree, queries: DataFrame) -> PlanRun:
+def box_gramset(tree: Tree, queries: DataFrame, leaf_filter: str = "none") -> PlanRun:
     """The same tree with whole gram sets: no estimate, no miss."""
     shared = text.shared_grams(F.col("n_grams"), F.col("grams"))
     leaves, reads = _descend(tree, prepare_queries(queries, tree, gram_sets=True), (F.col("bound") <= 0) | (shared >= F.col("bound")))
-    return _finish(tree, leaves, reads, "exact")
+    return _finish(tree, leaves, reads, leaf_filter)
 
 
 def nearest(points: DataFrame, centers: DataFrame, k: int = 1, widths: tuple[float, ...] = (250.0, 1000.0, 4000.0)) -> DataFrame:

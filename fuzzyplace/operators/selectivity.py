@@ -14,8 +14,8 @@ from fuzzyplace.functions import minwise, text
 from fuzzyplace.operators.tree import Tree, strings_of
 from fuzzyplace.sources.storage import small, stored
 
-#: Most nodes that the grouping takes into one task, and most points that the greedy one does.
-MOST_NODES, MOST_POINTS = 50_000, 20_000
+#: Points among which the point-by-point bucketer grows its buckets; all others join the bucket that they widen least.
+GROWN_POINTS = 20_000
 
 
 def gram_lists(points: DataFrame, bucket: str = "bucket", q: int = 2) -> DataFrame:
@@ -58,12 +58,13 @@ def lm_enumerate(lists: dict[str, set[int]], grams: list[str], need: int) -> int
     return len(set().union(*(set.intersection(*c) for c in combinations(met, need)))) if 0 < need <= len(met) else 0
 
 
-def lm_estimate(sketch: DataFrame, queries: DataFrame, sizes: DataFrame, q: int = 2) -> DataFrame:
+def lm_estimate(sketch: DataFrame, queries: DataFrame, sizes: DataFrame, q: int = 2, union: str = "longest") -> DataFrame:
     """(qid, bucket, rho): the same from signatures.
 
     In a slot the least value over the M lists belongs to one id of their union; as many lists show it as
     hold that id. The share of slots shown by L lists or more, times the size of the union, is the
-    estimate; the union's size is the longest list's over the share of slots where it shows the least value.
+    estimate; the union's size is the longest list's over the share of slots where it shows the least value, or
+    (``union='kmin'``) what the mean of the least values over the slots tells of it: the more ids, the smaller.
     """
     met = sketch.join(small(_query_grams(queries, q).where("need > 0")), "gram")
     slots = met.select("qid", "bucket", "need", "list_len", "gram", F.posexplode("sig").alias("slot", "v"))
@@ -72,11 +73,22 @@ def lm_estimate(sketch: DataFrame, queries: DataFrame, sizes: DataFrame, q: int
     longest = met.groupBy("qid", "bucket").agg(F.max(F.struct(F.col("list_len"), F.col("gram"), F.col("sig"))).alias("top"))
     flags = least.select("qid", "bucket", "slot", F.col("low").alias("v"), (holders >= F.col("need")).cast("int").alias("ok")).join(longest, ["qid", "bucket"])
     flags = flags.withColumn("own", (F.element_at("top.sig", F.col("slot") + 1) == F.col("v")).cast("int"))
-    rho = flags.groupBy("qid", "bucket").agg(F.avg("ok").alias("share"), F.avg("own").alias("won"), F.max("top.list_len").alias("len"))
-    rho = rho.select("qid", "bucket", F.coalesce(F.try_divide(F.col("share") * F.col("len"), F.col("won")), F.lit(0.0)).alias("rho"))
+    rho = flags.groupBy("qid", "bucket").agg(F.avg("ok").alias("share"), F.avg("own").alias("won"), F.max("top.list_len").alias("len"), F.count(F.lit(1)).alias("slots"), F.sum("v").alias("low"))
+    by_mean = F.try_divide((F.col("slots") - 1) * F.lit(float(minwise.PRIME)), F.col("low"))
+    size = F.greatest(by_mean, F.col("len").cast("double")) if union == "kmin" else F.try_divide(F.col("len"), F.col("won"))
+    rho = rho.select("qid", "bucket", F.coalesce(F.col("share") * size, F.lit(0.0)).alias("rho"))
     return rho.unionByName(_free(queries, sizes, q))
 
 
+def text_selectivity(points: DataFrame, queries: DataFrame, family: minwise.HashFamily, q: int = 2, union: str = "longest") -> DataFrame:
+    """(qid, selectivity): the estimated share of all points whose string is within tau edits, places aside."""
+    held = points.withColumn("bucket", F.lit(0).cast("long"))
+    sizes = stored(held.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")), "sizes")
+    rho = lm_estimate(build_gram_sketch(held, family, q=q), queries, sizes, q, union).join(F.broadcast(sizes), "bucket")
+    found = rho.select("qid", F.least(F.col("rho") / F.col("n"), F.lit(1.0)).alias("selectivity"))
+    return queries.select("qid").join(found, "qid", "left").na.fill(0.0, ["selectivity"])
+
+
 def bucket_table(points: DataFrame, bucket: str = "bucket") -> DataFrame:
     """(bucket, n, x_lo, ...): the count and MBR of each bucket's points."""
     box = [f(a).alias(f"b_{a}_{s}") for a in ("x", "y") for f, s in ((F.min, "lo"), (F.max, "hi"))]
@@ -128,15 +140,44 @@ def edits(a: str, b: str, most: int) -> int:
 def pivot_centers(strings, tau_prime: int = 2) -> list[str]:
     """Cluster centers: in order, a string within less than tau' edits of no earlier center becomes one."""
     centers: list[str] = []
+    near = Near(tau_prime - 1)
     for s in sorted(set(strings)):
-        if not any(edits(s, c, tau_prime - 1) < tau_prime for c in centers):
+        if not near.of(s):
             centers.append(s)
+            near.add(s)
     return centers
 
 
+def variants(s: str, most: int) -> set[str]:
+    """A string and what is left of it without up to ``most`` characters: strings within ``most`` edits have one in common."""
+    found = edge = {s}
+    for _ in range(most):
+        edge = {v[:i] + v[i + 1 :] for v in edge for i in range(len(v))}
+        found = found | edge
+    return found
+
+
+class Near:
+    """Looks up the strings added so far that are within ``most`` edits of another."""
+
+    def __init__(self, most: int) -> None:
+        self.most, self.held = most, {}
+
+    def add(self, s: str) -> None:
+        for v in variants(s, self.most):
+            self.held.setdefault(v, set()).add(s)
+
+    def of(self, s: str) -> set[str]:
+        met = set().union(*(self.held.get(v, ()) for v in variants(s, self.most)))
+        return {t for t in met if edits(s, t, self.most) <= self.most}
+
+
 def merge_centers(a: list[str], b: list[str], tau_prime: int = 2) -> list[str]:
-    """Re-clustering of a union from the centers of its parts."""
-    return pivot_centers([*a, *b], tau_prime)
+    """Re-clustering of a union from the centers of its parts: those of the second that no center of the first covers join it."""
+    near = Near(tau_prime - 1)
+    for c in a:
+        near.add(c)
+    return [*a, *(c for c in b if not near.of(c))]
 
 
 def count_neighbourhoods(points: DataFrame, group: str, tau_prime: int = 2) -> DataFrame:
@@ -158,6 +199,19 @@ def bucket_quality(eta, n, *sides):
     return eta * n * total
 
 
+def partition_quality(points: DataFrame, bucket: str = "bucket", tau_prime: int = 2, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
+    """(buckets, objective): the sum of all buckets' qualities, which a bucketer wants small."""
+    eta = count_neighbourhoods(points, bucket, tau_prime).select(bucket, "eta")
+    sides = [(F.max(a) - F.min(a)).alias(f"side_{a}") for a in axes]
+    held = points.groupBy(bucket).agg(F.countDistinct("pid").alias("n"), *sides).join(eta, bucket, "left").na.fill(0, ["eta"])
+    return held.agg(F.count(F.lit(1)).alias("buckets"), F.sum(bucket_quality(F.col("eta"), F.col("n"), *[F.col(f"side_{a}") for a in axes])).alias("objective"))
+
+
+def bucket_level(tree: Tree, level: int = 0) -> DataFrame:
+    """Points with a bucket for each node of a level."""
+    return strings_of(tree.points).withColumn("bucket", F.floor(F.col("leaf_id") / tree.fanout**level)).drop("part")
+
+
 def pick_level(tree: Tree, k: int) -> int:
     """The highest level with more than k nodes, or the leaves."""
     counts = {r["level"]: r["count"] for r in tree.nodes.groupBy("level").count().collect()}
@@ -193,13 +247,17 @@ def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "
 
     Each round seeds a bucket with the leftmost remaining node (a random one with ``rng``) and adds the node that lowers the
     score most, all remaining nodes being scored in each step, until none does; the last bucket takes
-    the rest. The neighbourhoods of candidates are bounded by the parts' while choosing, and
-    re-clustered once a node joins.
+    the rest. Each trial counts the neighbourhoods of the union re-clustered: the bucket's centers, and those of the node
+    that none of them covers.
     """
     low, high = nodes[["x_lo", "y_lo"]].to_numpy(float), nodes[["x_hi", "y_hi"]].to_numpy(float)
     n, eta = nodes["n"].to_numpy(float), nodes["eta"].to_numpy(float)
     held = [set(c) for c in nodes["centers"]]
     code = {c: i for i, c in enumerate(sorted(set().union(*held)))}
+    near = Near(tau_prime - 1)
+    for c in code:
+        near.add(c)
+    covers = {c: [code[x] for x in near.of(c)] for c in code}  # each center covers itself too
     rows = np.repeat(np.arange(len(held)), [len(c) for c in held])
     codes = np.array([code[c] for cs in held for c in cs], np.int64)
     bucket = np.full(len(nodes), -1)
@@ -212,25 +270,28 @@ def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "
         centers = list(nodes["centers"].iloc[seed])
         box_lo, box_hi, count = low[seed].copy(), high[seed].copy(), n[seed]
         bucket[seed] = b
+        covered = np.zeros(len(code), bool)
+        for c in centers:
+            covered[covers[c]] = True
         while True:
             free = np.flatnonzero(bucket < 0)
             if len(free) <= left:  # every later bucket needs a node
                 break
             lo, hi = low[free], high[free]
             now = config_score(float(len(centers)), count, box_hi - box_lo, eta[free].sum(), n[free].sum(), hi.max(axis=0) - lo.min(axis=0), left, extent)
-            known = np.zeros(len(code), bool)
-            known[[code[c] for c in centers]] = True
-            new = np.bincount(rows, ~known[codes], len(nodes))[free]
-            bound = np.where(new == 0, np.maximum(len(centers), eta[free]), len(centers) + new)
+            met = len(centers) + np.bincount(rows, ~covered[codes], len(nodes))[free]
             sides = np.maximum(box_hi, hi) - np.minimum(box_lo, lo)
             rest_sides = extremes_without(hi) + extremes_without(-lo)
-            scores = config_score(bound, count + n[free], sides, eta[free].sum() - eta[free], n[free].sum() - n[free], rest_sides, left, extent)
+            scores = config_score(met, count + n[free], sides, eta[free].sum() - eta[free], n[free].sum() - n[free], rest_sides, left, extent)
             at = int(np.argmin(scores))
             if scores[at] >= now:
                 break
             i = int(free[at])
             bucket[i] = b
-            centers = merge_centers(centers, list(nodes["centers"].iloc[i]), tau_prime)
+            for c in nodes["centers"].iloc[i]:
+                if not covered[code[c]]:
+                    centers.append(c)
+                    covered[covers[c]] = True
             box_lo, box_hi, count = np.minimum(box_lo, low[i]), np.maximum(box_hi, high[i]), count + n[i]
     bucket[bucket < 0] = min(k - 1, bucket.max() + 1)
     return bucket
@@ -239,13 +300,11 @@ def group_nodes(nodes: pd.DataFrame, k: int, tau_prime: int = 2, extent: str = "
 def bucket_nodes(tree: Tree, k: int, tau_prime: int = 2, extent: str = "side_sum") -> DataFrame:
     """Points of a tree with the buckets that grouping the nodes of one level gives.
 
-    The level's node summaries are at most k times the fan-out, with a check; they meet in one task.
+    The level's node summaries, at most k times the fan-out whatever the number of points, meet in one task.
     """
     level = pick_level(tree, k)
-    if (rows := tree.level(level).count()) > MOST_NODES:
-        raise ValueError(f"{rows} nodes on the chosen level; at most {MOST_NODES} are grouped in one task: take a smaller k")
     node = F.floor(F.col("leaf_id") / tree.fanout**level).alias("node")
-    placed = strings_of(tree.points).withColumn("node", node)
+    placed = strings_of(tree.points).drop("part").withColumn("node", node)
     eta = count_neighbourhoods(placed, "node", tau_prime)
     summary = tree.level(level).join(eta, F.col("node") == F.col("node_id")).select("node", "n", "eta", "centers", "x_lo", "x_hi", "y_lo", "y_hi")
 
@@ -257,17 +316,28 @@ def bucket_nodes(tree: Tree, k: int, tau_prime: int = 2, extent: str = "side_sum
     return placed.join(F.broadcast(mapping), "node").select(*[c for c in placed.columns if c != "node"], "bucket")
 
 
-def bucket_points_greedy(points: DataFrame, k: int, seed: int = 7, tau_prime: int = 2) -> DataFrame:
-    """Points with buckets grown point by point from random seeds; for at most MOST_POINTS points."""
-    if (rows := points.count()) > MOST_POINTS:
-        raise ValueError(f"{rows} points; at most {MOST_POINTS} are taken: sample first")
+def bucket_points_greedy(points: DataFrame, k: int, seed: int = 7, tau_prime: int = 2, grown: int = GROWN_POINTS) -> DataFrame:
+    """Points with buckets grown point by point from random seeds.
+
+    Buckets grow among ``grown`` points, drawn by the hashes of their ids if there are more; every other point
+    joins the bucket whose box it widens least.
+    """
+    points = points.select("pid", "x", "y", "txt")
+    drawn = stored(points.orderBy(F.xxhash64("pid", F.lit(seed)), "pid").limit(grown), "drawn")
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values("pid").reset_index(drop=True)
+        frame = frame.sort_values(["pid", "txt"]).reset_index(drop=True)
         nodes = pd.DataFrame({"n": 1, "eta": 1, "centers": [[t] for t in frame["txt"]], "x_lo": frame["x"], "x_hi": frame["x"], "y_lo": frame["y"], "y_hi": frame["y"]})
         return frame.assign(bucket=group_nodes(nodes, k, tau_prime, rng=np.random.default_rng(seed)))[["pid", "x", "y", "txt", "bucket"]]
 
-    return points.select("pid", "x", "y", "txt").groupBy(F.lit(0).alias("_one")).applyInPandas(lambda f: run(f.drop(columns="_one", errors="ignore")), "pid long, x double, y double, txt string, bucket long")
+    held = stored(drawn.groupBy(F.lit(0).alias("_one")).applyInPandas(lambda f: run(f.drop(columns="_one", errors="ignore")), "pid long, x double, y double, txt string, bucket long"), "grown")
+    rest = points.join(F.broadcast(drawn.select("pid")), "pid", "left_anti")
+    boxes = bucket_table(held).collect()  # k rows
+    if not boxes:
+        return held
+    grow = lambda b: F.greatest(F.lit(b["b_x_hi"]), F.col("x")) - F.least(F.lit(b["b_x_lo"]), F.col("x")) - F.lit(b["b_x_hi"] - b["b_x_lo"]) + F.greatest(F.lit(b["b_y_hi"]), F.col("y")) - F.least(F.lit(b["b_y_lo"]), F.col("y")) - F.lit(b["b_y_hi"] - b["b_y_lo"])
+    best = F.array_min(F.array(*[F.struct(grow(b).alias("g"), F.lit(b["bucket"]).cast("long").alias("bucket")) for b in boxes]))
+    return held.unionByName(rest.withColumn("bucket", best["bucket"]))
 
 
 def choose_plan(estimates: DataFrame, texts: DataFrame, spaces: DataFrame, points: int) -> DataFrame:

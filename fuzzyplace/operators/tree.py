@@ -83,8 +83,13 @@ def build_tree(
     axes = list(axes)
     whole = points.where(" and ".join(f"{a} is not null" for a in axes))
     packed, total = PACKINGS[packing](whole, axes, fanout)
-    if point_sigs:
-        own = text.qgrams(F.col("txt"), q) if "txt" in packed.columns else F.array_distinct(F.flatten(F.transform("txts", lambda t: text.qgrams(t, q))))
+    if point_sigs and "txt" in packed.columns:
+        # Strings repeat: each is signed once.
+        strings = packed.where("txt is not null").select("txt").distinct()
+        signed = stored(strings.withColumn("psig", minwise.minwise(F.transform(text.qgrams(F.col("txt"), q), minwise.gram_hash), family)), "signed")
+        packed = packed.join(signed, "txt", "left")
+    elif point_sigs:
+        own = F.array_distinct(F.flatten(F.transform("txts", lambda t: text.qgrams(t, q))))
         packed = packed.withColumn("psig", minwise.minwise(F.transform(own, minwise.gram_hash), family))
     # Ids run along the packing order with few gaps: slabs are of whole leaves but the last of each axis.
     per_part = max(-(-PART_POINTS // fanout), -(-2 * total // fanout // POINT_PARTS))

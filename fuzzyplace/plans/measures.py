@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from fuzzyplace.operators.planar import PlanRun
 from fuzzyplace.operators.tree import PAGE, Tree
+from fuzzyplace.sources.storage import file_bytes
 
 KEY = ["qid", "pid"]
 
@@ -42,9 +43,21 @@ def precision(got: DataFrame, truth: DataFrame) -> float:
     return 1 - wrong / total if total else 1.0
 
 
-def index_size(tree: Tree, ell: int = 0) -> DataFrame:
-    """(nodes, pages_bytes): nodes and their bytes under the page model."""
-    return tree.nodes.agg(F.count(F.lit(1)).alias("nodes"), (F.count(F.lit(1)) * PAGE).alias("page_bytes"), (F.sum("n") * 4 * ell).alias("signature_bytes"))
+def index_size(tree: Tree, ell: int = 0, plain: Tree | None = None) -> DataFrame:
+    """(nodes, page_bytes, signature_bytes, file_bytes, ratio): nodes, their bytes under the page model and in files.
+
+    ``ratio`` is that of the page model to ``plain``, the tree without signatures, NULL if none is given.
+    """
+    spark = tree.nodes.sparkSession
+    nodes = tree.nodes.count()
+    base = plain.nodes.count() if plain else None
+    row = (nodes, nodes * PAGE, nodes * 4 * ell, file_bytes(tree.nodes), nodes / base if base else None)
+    return spark.createDataFrame([row], "nodes long, page_bytes long, signature_bytes long, file_bytes long, ratio double")
+
+
+def edit_calls(run: PlanRun) -> int:
+    """Rows on which the edit distance is computed."""
+    return run.stages["edit_calls"].count()
 
 
 def relative_error(estimates: DataFrame, truth: DataFrame) -> DataFrame:
@@ -58,7 +71,10 @@ def estimator_size(sketch: DataFrame, ell: int) -> DataFrame:
 
 
 def bound_gap(bounded: DataFrame) -> DataFrame:
-    """(gap, decided): mean width of the distance bounds, and the share that they decide alone."""
+    """(gap, decided): mean width of the distance bounds, and the share that they decide alone.
+
+    Of a road plan's ``verdicts``, which still has the rows that the lower bound puts out.
+    """
     return bounded.agg(F.avg(F.col("d_hi") - F.col("d_lo")).alias("gap"), F.avg((F.col("verdict") != "unsure").cast("int")).alias("decided"))
 
 

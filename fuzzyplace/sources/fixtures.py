@@ -43,6 +43,15 @@ class Dialect:
     def idiv(self, a: str, b: str) -> str:
         return f"({a} div {b})" if self.spark else f"({a} // {b})"
 
+    def words(self, e: str) -> str:
+        """The runs of a to z, in order."""
+        return f"regexp_extract_all({e}, '[a-z]+', 0)" if self.spark else f"regexp_extract_all({e}, '[a-z]+')"
+
+    def longest(self, words: str) -> str:
+        if self.spark:
+            return f"array_max(transform({words}, w -> struct(length(w) as n, w as w))).w"
+        return f"list_max(list_transform({words}, lambda w: {{'n': length(w), 'w': w}})).w"
+
     def array(self, items: list[str]) -> str:
         return f"array({', '.join(items)})" if self.spark else f"[{', '.join(items)}]"
 
@@ -70,8 +79,10 @@ def box_towns(d: Dialect) -> str:
 
 
 def box_docs(d: Dialect) -> str:
+    """Every document at a hashed place, by the longest word of its whole text (of equals, the last one in order)."""
+    lower = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
     return f"""select doc_id as pid, cast({d.hx("'dx' || " + d.s("doc_id"))} % 10000 as double) as x, cast({d.hx("'dy' || " + d.s("doc_id"))} % 10000 as double) as y,
-        lower(substr(text, 1, 14)) as txt from documents where {d.bytes("substr(text, 1, 14)")} = length(substr(text, 1, 14))"""
+        coalesce({d.longest(d.words(lower))}, '') as txt from documents"""
 
 
 def box_regional(d: Dialect) -> str:
@@ -151,6 +162,12 @@ def road_places(d: Dialect, every: int = 32, count: int = 100) -> str:
         from (select qid, (select count(*) from ({edges(d, every)})) as ne from {d.series(str(count), "qid")}) q join ({edges(d, every)}) e on edge_no = {n("re")} % ne"""
 
 
+def road_seeds(d: Dialect, every: int = 32, m: int = 100) -> str:
+    """m points by the order of their hashes, as (seed, n1, n2, len, off)."""
+    key = d.hx(f"'seed' || {d.s('pid')}")
+    return f"select pid as seed, n1, n2, len, off from ({road_points(d, every)}) order by {key}, pid limit {m}"
+
+
 def build(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     """Run a fixture's Spark text on the tables of a directory."""
     names = [t for t in ("orders", "lineitem", "part", "customer", "nation", "region", "documents", "embeddings") if t in sql]

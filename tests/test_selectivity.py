@@ -53,3 +53,41 @@ def test_quality_and_clusters(spark):
     assert S.pivot_centers(["elm", "elms", "oak", "elm"]) == ["elm", "oak"]
     r = spark.range(1).select(S.bucket_quality(F.lit(2), F.lit(3), F.lit(1.5), F.lit(0.5)).alias("v")).first()
     assert r["v"] == 12.0
+
+
+def test_neighbourhoods_by_variants_equal_all_pairs():
+    rng = random.Random(8)
+    words = {"".join(rng.choices("abc", k=rng.randint(0, 6))) for _ in range(300)}
+    for tau_prime in (1, 2, 3):
+        centers = []
+        for s in sorted(words):
+            if not any(S.edits(s, c, tau_prime - 1) < tau_prime for c in centers):
+                centers.append(s)
+        assert S.pivot_centers(words, tau_prime) == centers
+    half = sorted(words)[::2]
+    a, b = S.pivot_centers(half), S.pivot_centers(sorted(words)[1::2])
+    assert S.merge_centers(a, b) == a + [c for c in b if all(S.edits(c, x, 2) >= 2 for x in a)]
+
+
+def test_string_selectivity_and_union_sizes(spark):
+    points = _points(spark)
+    batch = spark.createDataFrame([(0, 0.0, 100.0, 0.0, 100.0, "main street", 1), (1, 0.0, 50.0, 0.0, 100.0, "zzzzzzzzzz", 1)], QUERIES)
+    share = points.where("levenshtein(txt, 'main street') <= 1").count() / points.count()
+    for union in ("longest", "kmin"):
+        got = {r["qid"]: r["selectivity"] for r in S.text_selectivity(points, batch, minwise.HashFamily(200), union=union).collect()}
+        assert abs(got[0] - share) < 0.15 and got[1] == 0.0
+
+
+def test_objective_of_bucketers(spark):
+    points = _points(spark, 200)
+    tree = build_tree(points, 5)
+    leaves = S.bucket_level(tree)
+    whole = S.partition_quality(leaves.withColumn("bucket", F.lit(0))).first()
+    fine = S.partition_quality(leaves).first()
+    rows = points.collect()
+    side = sum(max(p[a] for p in rows) - min(p[a] for p in rows) for a in ("x", "y"))
+    assert whole["buckets"] == 1 and abs(whole["objective"] - 200 * side * len(S.pivot_centers({p.txt for p in rows}))) < 1e-6
+    assert fine["buckets"] == tree.level(0).count() and fine["objective"] < whole["objective"]
+    assert S.partition_quality(S.bucket_nodes(tree, 6)).first()["objective"] < whole["objective"]
+    spread = S.bucket_points_greedy(points, 4, grown=40)
+    assert spread.count() == 200 and spread.select("pid").distinct().count() == 200 and S.partition_quality(spread).first()["buckets"] <= 4

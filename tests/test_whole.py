@@ -18,13 +18,13 @@ def test_name_pairs_are_complete(spark, tmp_path):
     spark.createDataFrame(rows, "p_partkey long, p_name string").coalesce(1).write.parquet(str(tmp_path / "part.parquet"))
     pairs = [(min(p), max(p)) for p in itertools.combinations(names, 2)]
     far = {p: edits(*p, 20) for p in pairs}
-    got = {(r["a"], r["b"]): r["edits"] for r in catalog.QUERIES["edit_pairs_all"](spark, str(tmp_path)).collect()}
+    got = {(r["a"], r["b"]): r["edits"] for r in catalog.QUERIES["edit_pairs"](spark, str(tmp_path)).collect()}
     assert got == {p: e for p, e in far.items() if e <= 3}
     shared = {p: len(set(grams(p[0])) & set(grams(p[1]))) for p in pairs}
     bound = lambda p, tau: max(map(len, p)) - 1 - (tau - 1) * 2
-    got = {(r["a"], r["b"]): r["shared"] for r in catalog.QUERIES["shared_gram_filter_all"](spark, str(tmp_path)).collect()}
+    got = {(r["a"], r["b"]): r["shared"] for r in catalog.QUERIES["shared_gram_filter"](spark, str(tmp_path)).collect()}
     assert got == {p: shared[p] for p in pairs if abs(len(p[0]) - len(p[1])) <= 2 and (bound(p, 2) <= 0 or shared[p] >= bound(p, 2))}
-    got = {r["tau"]: (r["near"], r["violations"]) for r in catalog.QUERIES["lemma_bound_check_all"](spark, str(tmp_path)).collect()}
+    got = {r["tau"]: (r["near"], r["violations"]) for r in catalog.QUERIES["lemma_bound_check"](spark, str(tmp_path)).collect()}
     assert got == {t: (sum(e <= t for e in far.values()), sum(e <= t and shared[p] < bound(p, t) for p, e in far.items())) for t in range(4)}
 
 
