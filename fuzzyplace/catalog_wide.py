@@ -359,7 +359,7 @@ _FAR = ORACLES["landmark_distances"].rpartition("SELECT mark, node, dist FROM fa
 
 
 @query(f"""{_FAR}, pts AS MATERIALIZED ({fixtures.road_points(DUCK)}), places AS MATERIALIZED ({fixtures.road_places(DUCK)}),
-    pl AS MATERIALIZED (SELECT pid, mark, least(pts.off + f1.dist, pts.len - pts.off + f2.dist) AS d FROM pts JOIN far f1 ON f1.node = n1 JOIN far f2 ON f2.node = n2 AND f2.mark = f1.mark),
+    pl AS MATERIALIZED (SELECT pid, f1.mark, least(pts.off + f1.dist, pts.len - pts.off + f2.dist) AS d FROM pts JOIN far f1 ON f1.node = n1 JOIN far f2 ON f2.node = n2 AND f2.mark = f1.mark),
     ql AS MATERIALIZED (SELECT qid, f1.mark, least(places.off + f1.dist, places.len - places.off + f2.dist) AS d FROM places JOIN far f1 ON f1.node = n1 JOIN far f2 ON f2.node = n2 AND f2.mark = f1.mark),
     b AS (SELECT qid, pid, max(abs(pl.d - ql.d)) AS lo, min(pl.d + ql.d) AS hi FROM pl JOIN ql USING (mark) GROUP BY qid, pid)
     SELECT qid::BIGINT AS qid, count(*) AS points, sum(lo)::BIGINT AS lower_sum, sum(hi)::BIGINT AS upper_sum, count(*) FILTER (hi <= 500) AS sure, count(*) FILTER (hi > 500 AND lo > 500) AS far FROM b GROUP BY qid""")

@@ -89,9 +89,9 @@ def text_selectivity(points: DataFrame, queries: DataFrame, family: minwise.Hash
     return queries.select("qid").join(found, "qid", "left").na.fill(0.0, ["selectivity"])
 
 
-def bucket_table(points: DataFrame, bucket: str = "bucket") -> DataFrame:
-    """(bucket, n, x_lo, ...): the count and MBR of each bucket's points."""
-    box = [f(a).alias(f"b_{a}_{s}") for a in ("x", "y") for f, s in ((F.min, "lo"), (F.max, "hi"))]
+def bucket_table(points: DataFrame, bucket: str = "bucket", axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
+    """(bucket, n, b_<axis>_lo, ...): the count and MBR of each bucket's points."""
+    box = [f(a).alias(f"b_{a}_{s}") for a in axes for f, s in ((F.min, "lo"), (F.max, "hi"))]
     return points.groupBy(F.col(bucket).alias("bucket")).agg(F.count(F.lit(1)).alias("n"), *box)
 
 
@@ -105,14 +105,14 @@ def overlap_fraction(axes: tuple[str, ...] = ("x", "y")):
     return out
 
 
-def spatial_estimate(buckets: DataFrame, queries: DataFrame) -> DataFrame:
+def spatial_estimate(buckets: DataFrame, queries: DataFrame, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
     """(qid, bucket, fraction, points): the overlap of each query with each bucket that it meets."""
-    return buckets.join(small(queries)).withColumn("fraction", overlap_fraction()).where("fraction > 0").select("qid", "bucket", "fraction", (F.col("n") * F.col("fraction")).alias("points"))
+    return buckets.join(small(queries)).withColumn("fraction", overlap_fraction(axes)).where("fraction > 0").select("qid", "bucket", "fraction", (F.col("n") * F.col("fraction")).alias("points"))
 
 
-def estimate(buckets: DataFrame, rho: DataFrame, queries: DataFrame) -> DataFrame:
+def estimate(buckets: DataFrame, rho: DataFrame, queries: DataFrame, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
     """(qid, estimate): the overlap fraction times the text estimate, summed over buckets; zeros kept."""
-    parts = spatial_estimate(buckets, queries).join(rho, ["qid", "bucket"]).groupBy("qid").agg(F.sum(F.col("fraction") * F.col("rho")).alias("estimate"))
+    parts = spatial_estimate(buckets, queries, axes).join(rho, ["qid", "bucket"]).groupBy("qid").agg(F.sum(F.col("fraction") * F.col("rho")).alias("estimate"))
     return queries.select("qid").join(parts, "qid", "left").select("qid", F.coalesce("estimate", F.lit(0.0)).alias("estimate"))
 
 
