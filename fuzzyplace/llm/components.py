@@ -13,6 +13,9 @@ def components(edges: DataFrame) -> DataFrame:
 
     Each round takes the least label among the neighbours, then the label of that label, so chains
     shrink geometrically. The table is written each round, which keeps plans short and results safe.
+
+    Edges with a null end and from a node to itself connect nothing and name no node; repeated edges count once; no
+    edges give no rows. A node of many edges is split between tasks where its edges meet their labels.
     """
     both = stored(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), "edges")
     labels = stored(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("component")), "labels")

@@ -444,11 +444,19 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     """The documents that stay if one of each component does (that with its least id); columns unchanged.
 
     The ids that go are the smaller side: below the checked count they are broadcast, so the texts are
-    not shuffled; beyond it the join is by shuffle. Rows without an id stay, since no id can name them.
+    not shuffled; beyond it the join is by shuffle. Of rows that repeat an id that stays, the one with the least text
+    (null first, then by the other columns) stays. Rows without an id stay, since no id can name them. An empty
+    table gives an empty one.
     """
     named = join_components(docs, id_col, text_col)
     first = F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True))
-    gone = stored(named.groupBy(id_col).agg(F.max(first).alias("stays")).where("not stays").select(id_col), "gone")
+    ids = stored(named.groupBy(id_col).agg(F.max(first).alias("stays"), F.count(F.lit(1)).alias("rows")).where(F.col(id_col).isNotNull() & (~F.col("stays") | (F.col("rows") > 1))), "ids")
+    gone, many = ids.where("not stays").select(id_col), ids.where("stays").select(id_col)
     if gone.count() <= BROADCAST_IDS:
         gone = F.broadcast(gone)
-    return docs.join(gone, id_col, "left_anti").select(docs.columns)
+    kept = docs.join(gone, id_col, "left_anti").select(docs.columns)
+    if many.isEmpty():
+        return kept
+    least = F.min(F.struct(text_col, *[c for c in docs.columns if c != text_col])).alias("row")
+    once = kept.join(many, id_col, "left_semi").groupBy(id_col).agg(least).select("row.*").select(docs.columns)
+    return kept.join(many, id_col, "left_anti").select(docs.columns).unionByName(once)

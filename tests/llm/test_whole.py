@@ -133,3 +133,12 @@ def test_filters_are_intersected_and_lose_nothing(monkeypatch):
     far = [np.unique(rng.integers(0, 2**63, 100, dtype=np.uint64)) for _ in range(30)]
     ngram_join.block_hits(np.zeros(30, int), far)
     assert len(counted) == 1  # the first filter leaves no candidate
+
+
+def test_one_row_of_each_component_stays(spark):
+    text = " ".join(f"w{i}" for i in range(30))
+    rows = [(1, text, "b"), (1, text, "a"), (2, text, "c"), (3, "other words of another text", "d"), (None, text, "e"), (4, None, "f"), (4, "", "g"), (3, None, "h")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, rows string")
+    kept = sorted(((r["doc_id"] or 0, r["text"] or "", r["rows"]) for r in ngram_join.keep_one(docs).collect()))
+    assert kept == [(0, text, "e"), (1, text, "a"), (3, "", "h"), (4, "", "f")]
+    assert ngram_join.keep_one(docs.limit(0)).count() == 0
