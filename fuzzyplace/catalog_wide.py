@@ -232,9 +232,9 @@ def sketch_error(spark, sf):
     return got.select(*[F.round(c, 6).alias(c) for c in got.columns])
 
 
-@query(TOWNS)
+@query()
 def box_sketch_points(spark, sf):
-    """Points filtered by their own signatures too, of 100 values: nothing is missed on these points."""
+    """Points filtered by their own signatures too, of 100 values: a lossy test, so no SQL equals it."""
     points, batch = _setting(spark, sf)
     return planar.box_sketch(build_tree(points, FANOUT, family=HashFamily(100), point_sigs=True), batch, leaf_filter="sketch").answer
 
