@@ -87,3 +87,17 @@ def test_nearest_is_exact(spark, points):
 
 def test_page_capacities():
     assert (capacity(2), capacity(2, 50)) == (71, 11)
+
+
+def test_substring_windows_run_once_a_string(spark, monkeypatch):
+    """Parts of strings by brute force; the windows are tried once for each string of a query, not for each point."""
+    texts = ["main street", "man street", "mien stret", "oak", "xmainx", "maxn", "", "a", "märz main", "aaaa", None] * 3
+    data = [(i, float(i % 7), float(i % 5), t) for i, t in enumerate(texts)]
+    asked = [(q, 0.0, 5.0, 0.0, 4.0, p, tau) for q, (p, tau) in enumerate([("main", 1), ("street", 2), ("", 0), ("oak", 0), ("ab", 2), ("märz", 1), ("aa", 1), ("zzzz", 1)])]
+    want = {(q, i, t) for q, x0, x1, y0, y1, p, tau in asked for i, x, y, t in data if t is not None and x0 <= x <= x1 and y0 <= y <= y1 and any(edits(t[a:b], p, 99) <= tau for a in range(len(t) + 1) for b in range(a, len(t) + 1))}
+    kept = {}
+    monkeypatch.setattr(planar, "stored", lambda df, kind="table", by=None: kept.setdefault(kind, stored(df, kind, by)))
+    got = planar.box_substring(spark.createDataFrame(data, "pid long, x double, y double, txt string"), spark.createDataFrame(asked, QUERIES))
+    found = [tuple(r) for r in got.collect()]
+    assert set(found) == want and len(found) == len(want)
+    assert kept["tried"].count() == kept["tried"].select("qid", "txt").distinct().count() < kept["met"].where("not whole").count()
