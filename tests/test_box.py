@@ -101,3 +101,17 @@ def test_substring_windows_run_once_a_string(spark, monkeypatch):
     found = [tuple(r) for r in got.collect()]
     assert set(found) == want and len(found) == len(want)
     assert kept["tried"].count() == kept["tried"].select("qid", "txt").distinct().count() < kept["met"].where("not whole").count()
+
+
+def test_sure_sketch_loses_nothing(spark):
+    """Signatures so short that their estimates lose answers: what they prove loses none, and longer ones still prune."""
+    rng = random.Random(7)
+    words = ["".join(rng.choice("abcdefghijklmnop") for _ in range(12)) for _ in range(60)]
+    data = stored(spark.createDataFrame([(i, float(i % 8), float(i // 8), w) for i, w in enumerate(words)], "pid long, x double, y double, txt string"), "points")
+    asked = spark.createDataFrame([(i, 0.0, 9.0, 0.0, 9.0, "z" + w[1:5] + "z" + w[6:], 2) for i, w in enumerate(words[:30])], QUERIES)
+    truth = rows(planar.box_exact(data, asked))
+    short, longer = (build_tree(data, 7, family=HashFamily(ell)) for ell in (4, 50))
+    assert rows(planar.box_sketch(short, asked).answer) < truth
+    assert rows(planar.box_sketch(short, asked, sure=True).answer) == truth
+    run = planar.box_sketch(longer, asked, sure=True)
+    assert rows(run.answer) == truth and run.reads.count() < planar.box_spatial_first(longer, asked).reads.count()
