@@ -7,7 +7,7 @@ from fuzzyplace.functions.minwise import HashFamily
 from fuzzyplace.operators import planar
 from fuzzyplace.operators.filter_index import build_filter_index
 from fuzzyplace.operators.selectivity import edits
-from fuzzyplace.operators.tree import apply_updates, build_tree, capacity
+from fuzzyplace.operators.tree import apply_updates, build_tree, capacity, nearest_leaf
 from fuzzyplace.plans import measures
 from fuzzyplace.sources.storage import stored
 
@@ -115,3 +115,22 @@ def test_sure_sketch_loses_nothing(spark):
     assert rows(planar.box_sketch(short, asked, sure=True).answer) == truth
     run = planar.box_sketch(longer, asked, sure=True)
     assert rows(run.answer) == truth and run.reads.count() < planar.box_spatial_first(longer, asked).reads.count()
+
+
+def test_inserts_go_to_the_leaf_that_grows_least(spark, points):
+    """By brute force over all leaves; equal rows stay apart, and points outside the tree or without text are placed."""
+    tree = build_tree(points, 7, family=HashFamily(8))
+    rng = random.Random(3)
+    data = [(1000 + i, round(rng.uniform(-20, 120), 1), round(rng.uniform(-20, 120), 1), "elm") for i in range(200)] + [(2000, 500.0, 500.0, None), (2001, 5.0, 5.0, "elm"), (2001, 5.0, 5.0, "elm")]
+    fresh = spark.createDataFrame(data, "pid long, x double, y double, txt string")
+    leaves = tree.level(0).collect()
+    way = lambda n, x, y: max(0.0, n.x_lo - x) + max(0.0, x - n.x_hi) + max(0.0, n.y_lo - y) + max(0.0, y - n.y_hi)
+    placed = nearest_leaf(tree, fresh).collect()
+    box = {n.node_id: n for n in leaves}
+    assert sorted(r.pid for r in placed) == sorted(r[0] for r in data)
+    for r in placed:
+        assert abs(way(box[r.leaf_id], r.x, r.y) - min(way(n, r.x, r.y) for n in leaves)) < 1e-9
+    now = apply_updates(tree, fresh, points.where("pid < 0").select("pid"))
+    assert now.points.count() == 303 + len(data)
+    far = spark.createDataFrame([(0, 499.0, 501.0, 499.0, 501.0, "elm", 0)], QUERIES)
+    assert [r.pid for r in planar.box_range(now, far).collect()] == [2000]
